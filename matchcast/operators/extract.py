@@ -16,7 +16,11 @@ def dictionary_keys(entries: DataFrame) -> DataFrame:
 def occurrences(docs: DataFrame, n_max: int = 3) -> DataFrame:
     """``doc_id, n, tok_start, gram``: every n-gram with the index of its first token."""
     tokens = docs.select("doc_id", X.tokenize("text").alias("t"))
-    lists = [F.transform(X.ngram_array(F.col("t"), n), lambda g, i, n=n: F.struct(F.lit(n).alias("n"), i.alias("tok_start"), g.alias("gram"))) for n in range(1, n_max + 1)]
+
+    def placed(n: int):
+        return F.transform(X.ngram_array(F.col("t"), n), lambda g, i: F.struct(F.lit(n).alias("n"), i.alias("tok_start"), g.alias("gram")))
+
+    lists = [placed(n) for n in range(1, n_max + 1)]
     return tokens.select("doc_id", F.explode(F.flatten(F.array(*lists))).alias("g")).select("doc_id", "g.n", "g.tok_start", "g.gram")
 
 

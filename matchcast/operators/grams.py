@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from dataclasses import dataclass
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions import text as X
@@ -20,10 +20,14 @@ def gram_rows(docs: DataFrame, n_max: int = 3, key: str = "spaced") -> DataFrame
     else:
         raise ValueError(key)
     tokens = docs.select(made.alias("t"))
-    lists = [F.transform(cut_out(F.col("t"), n), lambda g, n=n: F.struct(F.lit(n).alias("n"), g.alias("gram"))) for n in range(1, n_max + 1)]
+    lists = [_tagged(cut_out(F.col("t"), n), n) for n in range(1, n_max + 1)]
     return tokens.select(F.explode(F.flatten(F.array(*lists))).alias("g")).select("g.n", "g.gram")
 
 
+def _tagged(grams: Column, n: int) -> Column:
+    return F.transform(grams, lambda g: F.struct(F.lit(n).alias("n"), g.alias("gram")))
+
+
 def gram_counts(docs: DataFrame, n_max: int = 3, key: str = "spaced") -> DataFrame:
     """``n, gram, cnt``: partial counts by task, one shuffle on (n, gram)."""
     return gram_rows(docs, n_max, key).groupBy("n", "gram").agg(F.count("*").alias("cnt"))

@@ -54,7 +54,7 @@ SQL_GRAMS = (
 ), grams AS (SELECT n, gram, count(*) AS cnt FROM occ GROUP BY n, gram)"""
 )
 SQL_SURFACE = (
-    f"marked AS (SELECT doc_id, list_transform(regexp_extract_all(coalesce(text, ''), '\\s*(?:{_TOKEN})'), x -> regexp_replace(x, '^\\s+', ' ')) AS t FROM documents)"
+    f"marked AS (SELECT doc_id, list_transform(regexp_extract_all(coalesce(text, ''), '\\s*(?:{_TOKEN})'), lambda x: regexp_replace(x, '^\\s+', ' ')) AS t FROM documents)"
     + """, surf AS (
   SELECT 1 AS n, ltrim(t[i], ' ') AS gram FROM marked, unnest(range(1, len(t) + 1)) AS r(i)
   UNION ALL SELECT 2, ltrim(t[i] || t[i + 1], ' ') FROM marked, unnest(range(1, len(t))) AS r(i)

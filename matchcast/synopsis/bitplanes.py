@@ -23,7 +23,7 @@ def set_words(grams: DataFrame, m: list[int], h: list[int], family: str = "xx")
     each = grams.select("cnt", h1.alias("h1"), h2.alias("h2")).select("h1", "h2", F.explode(planes).alias("plane"))
     each = each.select("plane", "h1", "h2", F.get(sizes, F.col("plane")).alias("m"), F.explode(F.sequence(F.lit(0), F.get(probes, F.col("plane")) - 1)).alias("j"))
     at = each.select("plane", bloom.position(F.col("h1"), F.col("h2"), F.col("j"), F.col("m")).alias("at"))
-    bit = F.shiftleft(F.lit(1).cast("long"), F.pmod("at", F.lit(64)).cast("int"))
+    bit = F.call_function("shiftleft", F.lit(1).cast("long"), F.pmod("at", F.lit(64)).cast("int"))
     return at.groupBy("plane", F.floor(F.col("at") / 64).cast("int").alias("word")).agg(F.bit_or(bit).alias("bits"))
 
 
