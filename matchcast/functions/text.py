@@ -116,11 +116,13 @@ def shape3(text: Column) -> Column:
     return Lattice.ascii().shape(text, 2)
 
 
-def contains_any(text: Column, entries: list[str], n_max: int = 3) -> Column:
-    """Whether the text holds one of a short list of words and phrases, on token boundaries."""
-    tokens = tokenize(text)
-    keys = F.array(*[F.lit(e) for e in entries]) if entries else F.array().cast("array<string>")
+def contains_any(text: Column, entries: list[str]) -> Column:
+    """Whether the text holds one of a short list of words and phrases (gram keys), on token boundaries.
+
+    The tokens are joined once, framed by blanks; each entry is then a plain substring search.
+    """
+    framed = F.concat(F.lit(" "), F.array_join(tokenize(text), " "), F.lit(" "))
     hit = F.lit(False)
-    for n in range(1, n_max + 1):
-        hit = hit | F.arrays_overlap(ngram_array(tokens, n), keys)
+    for e in entries:
+        hit = hit | F.contains(framed, F.lit(f" {e} "))
     return hit

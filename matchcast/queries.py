@@ -146,7 +146,7 @@ _WORDS = ["the", "of the", "License", "token ="]
 
 @query("contains_any", f"WITH {SQL_GRAMS} SELECT DISTINCT doc_id FROM occ WHERE gram IN ('the', 'of the', 'License', 'token =')")
 def contains_any(spark, sf_dir):
-    return docs(spark, sf_dir).where(T.contains_any(F.col("text"), _WORDS, 2)).select("doc_id")
+    return docs(spark, sf_dir).where(T.contains_any(F.col("text"), _WORDS)).select("doc_id")
 
 
 _RE2_SAFE = [(r, p) for r, p in workloads.regex_workload() if grade(p) != "G4"]
@@ -247,13 +247,13 @@ _PLANES = (
     SQL_GRAMS
     + f""", params(plane, m, h) AS (VALUES {_values([(i, m, h) for i, (m, h) in enumerate(zip(_PIN_M, _PIN_H))])}),
 hashed AS (SELECT gram, cnt, {_H1} AS h1, {_H2} AS h2 FROM grams),
-bits AS (SELECT DISTINCT plane, CAST((h1 % m + j * (h2 % m)) % m AS BIGINT) AS at FROM hashed JOIN params ON (cnt >> plane) & 1 = 1, unnest(range(0, h)) AS r(j)),
+bits AS (SELECT DISTINCT plane, CAST((h1 % m + j * (h2 % m)) % m AS BIGINT) AS bit_at FROM hashed JOIN params ON (cnt >> plane) & 1 = 1, unnest(range(0, h)) AS r(j)),
 used AS (SELECT plane, count(*) AS n_in FROM grams JOIN params ON (cnt >> plane) & 1 = 1 GROUP BY plane),
-rates AS (SELECT plane, any_value(m) AS m, any_value(h) AS h, any_value(n_in) AS n_in, count(at) / any_value(m) AS fill FROM params JOIN used USING (plane) LEFT JOIN bits USING (plane) GROUP BY plane),
+rates AS (SELECT plane, any_value(m) AS m, any_value(h) AS h, any_value(n_in) AS n_in, count(bit_at) / any_value(m) AS fill FROM params JOIN used USING (plane) LEFT JOIN bits USING (plane) GROUP BY plane),
 {_NAMED},
-probed AS (SELECT dict_id, gram, plane, rates.h AS h, count(bits.at) AS found
+probed AS (SELECT dict_id, gram, plane, rates.h AS h, count(bits.bit_at) AS found
   FROM (SELECT dict_id, gram, {_H1} AS h1, {_H2} AS h2 FROM keys) k CROSS JOIN rates CROSS JOIN unnest(range(0, 5)) AS r(j)
-  LEFT JOIN bits ON bits.plane = rates.plane AND bits.at = (h1 % m + j * (h2 % m)) % m WHERE j < rates.h GROUP BY dict_id, gram, rates.plane, rates.h),
+  LEFT JOIN bits ON bits.plane = rates.plane AND bits.bit_at = (h1 % m + j * (h2 % m)) % m WHERE j < rates.h GROUP BY dict_id, gram, rates.plane, rates.h),
 tally AS (SELECT dict_id, plane, count(*) AS n, count(*) FILTER (found = h) AS hits FROM probed GROUP BY dict_id, plane),
 rated AS (SELECT dict_id, plane, n, hits, pow(fill, rates.h) AS p FROM tally JOIN rates USING (plane))"""
 )
@@ -464,7 +464,7 @@ def _query1(spark, sf_dir, where: str):
     turns = tables.load(spark, sf_dir, "conversations")
     u = turns.where("role = 'user'").select("conv_id", "turn", F.col("text").alias("u_text"))
     a = turns.where("role = 'assistant'").select(F.col("conv_id").alias("a_conv"), F.col("turn").alias("a_turn"), F.col("text").alias("a_text"))
-    tests = [planner.Predicate("like", F.col("u_text").like("%th%"), 0.5, 1.0), planner.Predicate("contains", T.contains_any(F.col("u_text"), list(_FUNCTION_WORDS), 1), 0.7, 20.0)]
+    tests = [planner.Predicate("like", F.col("u_text").like("%th%"), 0.5, 1.0), planner.Predicate("contains", T.contains_any(F.col("u_text"), list(_FUNCTION_WORDS)), 0.7, 20.0)]
     left = planner.apply_ordered(u, tests)
     on = (F.col("conv_id") == F.col("a_conv")) & (F.col("turn") + 1 == F.col("a_turn"))
     return planner.join_with(left, a, on, F.col("a_conv"), F.col("conv_id"), F.col("a_text").like("%er%"), where).select("conv_id", "turn")
