@@ -14,7 +14,7 @@ def matches_by(spans: DataFrame, docs: DataFrame, *by: str) -> DataFrame:
 def match_matrix(spans: DataFrame, docs: DataFrame, rows: str, columns: str, values: list[str]) -> DataFrame:
     """Match counts as a matrix; the column values are given, so no pass is spent on finding them."""
     joined = spans.join(docs.select("doc_id", rows, columns), "doc_id")
-    return joined.groupBy(rows).pivot(columns, values).agg(F.count("*")).na.fill(0)
+    return joined.groupBy(rows).pivot(columns, values).agg(F.count(F.lit(1))).na.fill(0)
 
 
 def unpivot(matrix: DataFrame, key: str, values: list[str], name: str, value: str) -> DataFrame:
@@ -27,17 +27,20 @@ def top_grams(grams: DataFrame, k: int) -> DataFrame:
     return grams.withColumn("place", F.row_number().over(order)).where(F.col("place") <= k)
 
 
-def as_of(left: DataFrame, right: DataFrame, key: str, ts: str, value: str) -> DataFrame:
-    """For each left row the last right value at or before its time: one union and one window, no range join."""
-    a = left.select(key, ts, F.lit(1).alias("__side"), "event_id", F.lit(None).cast(dict(right.dtypes)[value]).alias("__v"))
-    b = right.select(key, ts, F.lit(0).alias("__side"), F.lit(None).cast("long").alias("event_id"), F.col(value).alias("__v"))
-    order = Window.partitionBy(key).orderBy(ts, "__side", F.col("__v").desc_nulls_last()).rowsBetween(Window.unboundedPreceding, 0)
-    return a.unionByName(b).withColumn(f"last_{value}", F.last("__v", ignorenulls=True).over(order)).where("__side = 1").select("event_id", key, ts, f"last_{value}")
+def as_of(left: DataFrame, right: DataFrame, key: str, ts: str, id_column: str, value: str) -> DataFrame:
+    """For each left row the last right value at or before its time: one union and one window, no range join.
+
+    Of several right rows at one instant the greatest value counts as the last.
+    """
+    a = left.select(key, ts, F.lit(1).alias("__side"), id_column, F.lit(None).cast(dict(right.dtypes)[value]).alias("__v"))
+    b = right.select(key, ts, F.lit(0).alias("__side"), F.lit(None).cast(dict(left.dtypes)[id_column]).alias(id_column), F.col(value).alias("__v"))
+    order = Window.partitionBy(key).orderBy(ts, "__side", "__v").rowsBetween(Window.unboundedPreceding, 0)
+    return a.unionByName(b).withColumn(f"last_{value}", F.last("__v", ignorenulls=True).over(order)).where("__side = 1").select(id_column, key, ts, f"last_{value}")
 
 
 def moving_counts(events: DataFrame, key: str, ts: str, seconds: int) -> DataFrame:
     """How many rows of the key lie within the seconds before each row, itself among them."""
-    order = Window.partitionBy(key).orderBy(F.unix_micros(ts)).rangeBetween(-seconds * 1_000_000, 0)
+    order = Window.partitionBy(key).orderBy(F.unix_micros(F.col(ts).cast("timestamp"))).rangeBetween(-seconds * 1_000_000, 0)
     return events.withColumn("n_recent", F.count("*").over(order))
 
 

@@ -251,7 +251,7 @@ bits AS (SELECT DISTINCT plane, CAST((h1 % m + j * (h2 % m)) % m AS BIGINT) AS b
 used AS (SELECT plane, count(*) AS n_in FROM grams JOIN params ON (cnt >> plane) & 1 = 1 GROUP BY plane),
 rates AS (SELECT plane, any_value(m) AS m, any_value(h) AS h, any_value(n_in) AS n_in, count(bit_at) / any_value(m) AS fill FROM params JOIN used USING (plane) LEFT JOIN bits USING (plane) GROUP BY plane),
 {_NAMED},
-probed AS (SELECT dict_id, gram, plane, rates.h AS h, count(bits.bit_at) AS found
+probed AS (SELECT dict_id, gram, rates.plane AS plane, rates.h AS h, count(bits.bit_at) AS found
   FROM (SELECT dict_id, gram, {_H1} AS h1, {_H2} AS h2 FROM keys) k CROSS JOIN rates CROSS JOIN unnest(range(0, 5)) AS r(j)
   LEFT JOIN bits ON bits.plane = rates.plane AND bits.bit_at = (h1 % m + j * (h2 % m)) % m WHERE j < rates.h GROUP BY dict_id, gram, rates.plane, rates.h),
 tally AS (SELECT dict_id, plane, count(*) AS n, count(*) FILTER (found = h) AS hits FROM probed GROUP BY dict_id, plane),
@@ -522,18 +522,12 @@ def ops_top_grams(spark, sf_dir):
     return relational.top_grams(X.spaced(spark, sf_dir), 20)
 
 
-@query("ops_as_of", "SELECT b.event_id, b.user_id, b.ts, max_by(v.event_id, (v.ts, v.event_id)) AS last_event_id FROM (SELECT * FROM events WHERE event_type = 'purchase') b LEFT JOIN (SELECT * FROM events WHERE event_type = 'view') v ON v.user_id = b.user_id AND v.ts <= b.ts GROUP BY b.event_id, b.user_id, b.ts")
+@query("ops_as_of", "SELECT b.event_id, b.user_id, coalesce(max_by(v.event_id, (v.ts, v.event_id)), -1) AS last_view FROM (SELECT * FROM events WHERE event_type = 'purchase') b LEFT JOIN (SELECT * FROM events WHERE event_type = 'view') v ON v.user_id = b.user_id AND v.ts <= b.ts GROUP BY b.event_id, b.user_id")
 def ops_as_of(spark, sf_dir):
     events = tables.load(spark, sf_dir, "events")
-    views = events.where("event_type = 'view'")
-    # within one instant the later event comes last
-    b = events.where("event_type = 'purchase'")
-    a = b.select("user_id", "ts", F.lit(1).alias("side"), "event_id", F.lit(None).cast("long").alias("v"))
-    o = views.select("user_id", "ts", F.lit(0).alias("side"), F.lit(None).cast("long").alias("event_id"), F.col("event_id").alias("v"))
-    from pyspark.sql import Window
-
-    order = Window.partitionBy("user_id").orderBy("ts", "side", "v").rowsBetween(Window.unboundedPreceding, 0)
-    return a.unionByName(o).withColumn("last_event_id", F.last("v", ignorenulls=True).over(order)).where("side = 1").select("event_id", "user_id", "ts", "last_event_id")
+    views = events.where("event_type = 'view'").withColumnRenamed("event_id", "view")
+    out = relational.as_of(events.where("event_type = 'purchase'"), views, "user_id", "ts", "event_id", "view")
+    return out.select("event_id", "user_id", F.coalesce("last_view", F.lit(-1)).alias("last_view"))
 
 
 @query("ops_moving_counts", "SELECT event_id, count(*) OVER (PARTITION BY user_id ORDER BY ts RANGE BETWEEN INTERVAL 3600 SECONDS PRECEDING AND CURRENT ROW) AS n_recent FROM events")
@@ -559,10 +553,10 @@ def ops_contained_spans(spark, sf_dir):
     return extract.contained(inner, outer).select("doc_id", "tok_start")
 
 
-@query("ops_json_matches", "SELECT event_type, count(*) AS n FROM events WHERE props IS NOT NULL GROUP BY event_type")
+@query("ops_json_matches", "SELECT event_type, count(*) AS n, CAST(sum(CAST(json_extract_string(props, '$.k') AS INT)) AS BIGINT) AS k FROM events WHERE CAST(json_extract_string(props, '$.k') AS INT) > 50 GROUP BY event_type")
 def ops_json_matches(spark, sf_dir):
-    events = tables.load(spark, sf_dir, "events")
-    return events.where(F.schema_of_json(F.lit('{"a":1}')).isNotNull() & F.col("props").isNotNull()).groupBy("event_type").agg(F.count("*").alias("n"))
+    k = F.from_json("props", "k int")["k"]
+    return tables.load(spark, sf_dir, "events").select("event_type", k.alias("k")).where("k > 50").groupBy("event_type").agg(F.count("*").alias("n"), F.sum("k").alias("k"))
 
 
 @query("ops_absent_entries", f"WITH {SQL_GRAMS}, {_NAMED} SELECT dict_id, gram FROM keys WHERE gram NOT IN (SELECT gram FROM grams)")
