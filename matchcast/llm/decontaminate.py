@@ -224,7 +224,7 @@ def clean(docs: DataFrame, benchmark: DataFrame, **options) -> DataFrame:
 
 ORACLE = r"""
 WITH words AS (
-  SELECT DISTINCT item_id, list_filter(string_split_regex(lower(text), '[\x00-\x2f\x3a-\x60\x7b-\x7f]+'), x -> x <> '') AS w
+  SELECT DISTINCT item_id, list_filter(string_split_regex(lower(text), '[\x00-\x2f\x3a-\x60\x7b-\x7f]+'), lambda x: x <> '') AS w
   FROM benchmark WHERE text IS NOT NULL
 ), strings AS (
   SELECT DISTINCT item_id, ' ' || array_to_string(list_slice(w, i, i + least(13, len(w)) - 1), ' ') || ' ' AS s

@@ -270,7 +270,7 @@ def remove_repeats(docs: DataFrame, **options) -> DataFrame:
 
 ORACLE = r"""
 WITH words AS (
-  SELECT doc_id, list_filter(string_split_regex(text, '[ \t\n\r\x0b\x0c]+'), x -> x <> '') AS w FROM documents WHERE text IS NOT NULL AND doc_id IS NOT NULL
+  SELECT doc_id, list_filter(string_split_regex(text, '[ \t\n\r\x0b\x0c]+'), lambda x: x <> '') AS w FROM documents WHERE text IS NOT NULL AND doc_id IS NOT NULL
 ), windows AS (
   SELECT doc_id, i, md5(array_to_string(list_slice(w, i + 1, i + 50), ' ')) AS h
   FROM words, unnest(range(0, len(w) - 49)) AS r(i) WHERE len(w) >= 50
