@@ -26,6 +26,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from . import kernel as K
+from .store import first_by_hash
 
 LETTER = np.zeros(256, bool)
 LETTER[[*range(65, 91), *range(97, 123), *range(128, 256)]] = True
@@ -89,7 +90,8 @@ class LanguageModel:
 def labelled_sample(docs: DataFrame, size: int, seed: int) -> list:
     """At most ``size`` labelled rows, the first in hash order of ``doc_id``: the same rows under any partitioning."""
     rows = docs.select("doc_id", "text", "lang").where("lang is not null and length(text) > 0")
-    return rows.orderBy(F.xxhash64(F.lit(seed), "doc_id"), "doc_id", F.xxhash64("text"), "lang").limit(size).select("text", "lang").collect()
+    about = docs.where("lang is not null").count()
+    return first_by_hash(rows, "doc_id", size, seed, about).select("text", "lang").collect()
 
 
 def train(texts: list[str], labels: list[str], *, dim: int = 16, epochs: int = 5, rate: float = 0.5, holdout: float = 0.2, target_precision: float = 0.99, floor: float = 0.5, seed: int = 1) -> LanguageModel:

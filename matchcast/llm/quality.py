@@ -26,6 +26,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from . import kernel as K
+from .store import first_by_hash
 
 BUCKET_BITS = 18
 
@@ -93,7 +94,7 @@ def labelled_sample(docs: DataFrame, labels: DataFrame, size: int, seed: int, re
     if reject_toxic:
         bad = bad | (F.coalesce("toxic", F.lit(0)) == 1)
     named = labels.where("quality is not null and doc_id is not null").groupBy("doc_id").agg(F.min(F.when(bad, 0).otherwise(1)).alias("good"))
-    picked = named.orderBy(F.xxhash64(F.lit(seed), "doc_id"), "doc_id").limit(size)
+    picked = first_by_hash(named, "doc_id", size, seed, labels.count())
     joined = docs.select("doc_id", "text").where("text is not null").join(F.broadcast(picked), "doc_id")
     return sorted(joined.select("doc_id", "text", "good").collect(), key=lambda r: (r.doc_id, r.text))
 

@@ -32,6 +32,22 @@ def cut(df: DataFrame) -> DataFrame:
     return df.checkpoint(eager=True)
 
 
+def first_by_hash(rows: DataFrame, key: str, size: int, seed: int, about: int) -> DataFrame:
+    """The ``size`` rows that come first by hash of the key, then by all their columns in order.
+
+    ``about`` is the number of rows or more. A threshold on the hash drops in the scan
+    all but about twice as many rows as are asked for, so no task sends a full quota of its own
+    to the driver. Where the threshold proves too low it is raised: the rows are the same in any case.
+    """
+    h = F.xxhash64(F.lit(seed), key)
+    share = min(1.0, (2 * size + 100) / max(1, about))
+    while True:
+        below = rows if share >= 1 else rows.where(h <= F.lit(int(-(2**63) + share * 2**64)))
+        if share >= 1 or below.limit(size).count() >= size:
+            return below.orderBy(h, key, *(c for c in rows.columns if c != key)).limit(size)
+        share = min(1.0, share * 8)
+
+
 SHARD_BITS = 8
 
 
