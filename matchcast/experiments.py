@@ -12,6 +12,7 @@ from .estimate import GramCounts, estimate_regexes
 from .functions.bloom import rate_best
 from .operators import grams as G
 from .operators import truth
+from .operators.extract import dictionary_keys
 from .regexir import grade
 from .sources import store, tables
 from .synopsis import allocate, bitplanes
@@ -35,7 +36,7 @@ def surface(spark: SparkSession, sf_dir: str) -> DataFrame:
 def dictionary_workload(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame]:
     """The 137 dictionaries and their exact answers, made once a session."""
     grams = spaced(spark, sf_dir)
-    entries = store.once(spark, ("w2", sf_dir), lambda: workloads.dictionaries(grams))
+    entries = store.once(spark, ("w2", sf_dir), lambda: dictionary_keys(workloads.dictionaries(grams)))  # at most 1.1 million rows at any corpus size
     actual = store.once(spark, ("w2 truth", sf_dir), lambda: truth.dict_truth(grams, entries))
     return entries, actual
 
@@ -45,11 +46,11 @@ def _scored(estimate: DataFrame, actual: DataFrame, key: str = "dict_id", **tags
     return metrics.average_error(errors.withColumns({k: F.lit(v) for k, v in tags.items()}), *tags)
 
 
-#: Budgets in bytes for a corpus of the size the published curves are for; scaled to ours by bytes.
+#: Budgets in bytes of the published curves; the registered queries take some of them.
 BUDGETS = (10_000, 20_000, 50_000, 100_000, 200_000, 500_000, 1_000_000)
 
 
-def dictionary_errors(spark: SparkSession, sf_dir: str, budgets=BUDGETS) -> DataFrame:
+def dictionary_errors(spark: SparkSession, sf_dir: str, budgets=(10_000, 50_000, 200_000, 1_000_000)) -> DataFrame:
     """Heavy n-grams, bit planes and trimmed bit planes over budgets."""
     grams, hist = spaced(spark, sf_dir), G.Histogram.of(spaced(spark, sf_dir))
     entries, actual = dictionary_workload(spark, sf_dir)
@@ -61,14 +62,14 @@ def dictionary_errors(spark: SparkSession, sf_dir: str, budgets=BUDGETS) -> Data
     return _union(out)
 
 
-def bloom_variants(spark: SparkSession, sf_dir: str, budgets=(*BUDGETS, 5_000_000)) -> DataFrame:
+def bloom_variants(spark: SparkSession, sf_dir: str, budgets=(50_000, 1_000_000)) -> DataFrame:
     """The six Bloom variants over budgets."""
     grams, hist = spaced(spark, sf_dir), G.Histogram.of(spaced(spark, sf_dir))
     entries, actual = dictionary_workload(spark, sf_dir)
     return _union([_scored(bitplanes.variant_estimate(grams, entries, b, v, hist), actual, synopsis=v, budget=b) for b in budgets for v in bitplanes.VARIANTS])
 
 
-def missing_estimators(spark: SparkSession, sf_dir: str, budgets=(20_000, 100_000, 500_000)) -> DataFrame:
+def missing_estimators(spark: SparkSession, sf_dir: str, budgets=(50_000, 500_000)) -> DataFrame:
     """The four answers for grams that are not stored."""
     grams = spaced(spark, sf_dir)
     entries, actual = dictionary_workload(spark, sf_dir)
@@ -101,7 +102,7 @@ def decomposition(spark: SparkSession, sf_dir: str) -> DataFrame:
     return metrics.average_error(errors, "grade")
 
 
-def regex_errors(spark: SparkSession, sf_dir: str, shares=(1 / 14, 1 / 7, 1 / 4, 1 / 2)) -> DataFrame:
+def regex_errors(spark: SparkSession, sf_dir: str, shares=(1 / 14, 1 / 4)) -> DataFrame:
     """Shapes, heavy n-grams and two document samples over entry budgets, on the regexes of grades G1 to G3."""
     work = workloads.regex_workload("G1 G2 G3")
     grams, docs = surface(spark, sf_dir), tables.corpus(spark, sf_dir)

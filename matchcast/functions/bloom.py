@@ -24,22 +24,25 @@ def best_hashes(m: float, n: float, most: int = 16) -> int:
     return 1 if n == 0 else max(1, min(most, round(m / n * math.log(2))))
 
 
-def hash_pair(gram: Column, family: str = "xx") -> tuple[Column, Column]:
-    """Two hash values; ``md5`` gives numbers that any engine can rebuild."""
+def probe_hashes(gram: Column, count: int, family: str = "xx") -> Column:
+    """An array of independent hashes, one a probe; ``md5`` gives numbers that any engine can rebuild.
+
+    Deriving all probes from two hashes reduced modulo m would leave only m * m patterns, far too few for
+    the small filters of the high digits, whose errors weigh most.
+    """
     if family == "xx":
-        return F.xxhash64(F.lit(17), gram), F.xxhash64(F.lit(43), gram)
-    digest = F.md5(gram.cast("binary"))
-    return tuple(F.conv(F.substring(digest, at, 15), 16, 10).cast("long") for at in (1, 17))
+        return F.array(*[F.xxhash64(F.lit(j), gram) for j in range(count)])
+    return F.array(*[F.conv(F.substring(F.md5(F.concat(gram, F.lit(f":{j}")).cast("binary")), 1, 15), 16, 10).cast("long") for j in range(count)])
 
 
-def position(h1: Column, h2: Column, j: Column, m: Column) -> Column:
-    """Position of probe j in m bits. Both hashes are reduced first: no overflow under ANSI arithmetic."""
-    return F.pmod(F.pmod(h1, m) + j * F.pmod(h2, m), m)
+def position(hashes: Column, j: Column, m: Column) -> Column:
+    """Position of probe j in m bits."""
+    return F.pmod(F.get(hashes, j), m)
 
 
-def md5_sql(gram: str) -> tuple[str, str]:
-    """The md5 pair in DuckDB's SQL."""
-    return tuple(f"CAST(concat('0x', substr(md5({gram}), {at}, 15)) AS BIGINT)" for at in (1, 17))
+def md5_sql(gram: str, j: str) -> str:
+    """The hash of probe j in DuckDB's SQL."""
+    return f"CAST(concat('0x', substr(md5({gram} || ':' || {j}), 1, 15)) AS BIGINT)"
 
 
 def test_bit(words: Column, at: Column) -> Column:

@@ -9,7 +9,9 @@ from ..functions import text as X
 
 
 def dictionary_keys(entries: DataFrame) -> DataFrame:
-    """``dict_id, entry, gram``: entries in the form of gram keys; blank entries drop out."""
+    """``dict_id, entry, gram``: entries in the form of gram keys; blank entries drop out. Entries that have a ``gram`` are keyed already."""
+    if "gram" in entries.columns:
+        return entries.select("dict_id", "entry", "gram")
     return entries.select("dict_id", "entry", X.spaced_key("entry").alias("gram")).where("gram <> ''").dropDuplicates(["dict_id", "gram"])
 
 

@@ -242,18 +242,17 @@ def residual(spark, sf_dir):
 #: Pinned sizes, so that SQL can build the same filters: 15 planes and more of falling size.
 _PIN_M = [200_000, 100_000, 80_000, 60_000, 40_000, 20_000, 16_000, 12_000, 8_000, 8_000, 4_000, 4_000, 2_000, 2_000, 2_000, 1_000, 1_000, 1_000, 1_000, 1_000]
 _PIN_H = [1, 1, 2, 2, 3, 3, 4, 4, 4, 5, 5, 5, 5, 5, 5, 5, 5, 5, 5, 5]
-_H1, _H2 = md5_sql("gram")
+_HJ = md5_sql("gram", "j")
 _PLANES = (
     SQL_GRAMS
     + f""", params(plane, m, h) AS (VALUES {_values([(i, m, h) for i, (m, h) in enumerate(zip(_PIN_M, _PIN_H))])}),
-hashed AS (SELECT gram, cnt, {_H1} AS h1, {_H2} AS h2 FROM grams),
-bits AS (SELECT DISTINCT plane, CAST((h1 % m + j * (h2 % m)) % m AS BIGINT) AS bit_at FROM hashed JOIN params ON (cnt >> plane) & 1 = 1, unnest(range(0, h)) AS r(j)),
+bits AS (SELECT DISTINCT plane, {_HJ} % m AS bit_at FROM grams JOIN params ON (cnt >> plane) & 1 = 1, unnest(range(0, h)) AS r(j)),
 used AS (SELECT plane, count(*) AS n_in FROM grams JOIN params ON (cnt >> plane) & 1 = 1 GROUP BY plane),
 rates AS (SELECT plane, any_value(m) AS m, any_value(h) AS h, any_value(n_in) AS n_in, count(bit_at) / any_value(m) AS fill FROM params JOIN used USING (plane) LEFT JOIN bits USING (plane) GROUP BY plane),
 {_NAMED},
 probed AS (SELECT dict_id, gram, rates.plane AS plane, rates.h AS h, count(bits.bit_at) AS found
-  FROM (SELECT dict_id, gram, {_H1} AS h1, {_H2} AS h2 FROM keys) k CROSS JOIN rates CROSS JOIN unnest(range(0, 5)) AS r(j)
-  LEFT JOIN bits ON bits.plane = rates.plane AND bits.bit_at = (h1 % m + j * (h2 % m)) % m WHERE j < rates.h GROUP BY dict_id, gram, rates.plane, rates.h),
+  FROM keys k CROSS JOIN rates CROSS JOIN unnest(range(0, 5)) AS r(j)
+  LEFT JOIN bits ON bits.plane = rates.plane AND bits.bit_at = {_HJ} % m WHERE j < rates.h GROUP BY dict_id, gram, rates.plane, rates.h),
 tally AS (SELECT dict_id, plane, count(*) AS n, count(*) FILTER (found = h) AS hits FROM probed GROUP BY dict_id, plane),
 rated AS (SELECT dict_id, plane, n, hits, pow(fill, rates.h) AS p FROM tally JOIN rates USING (plane))"""
 )

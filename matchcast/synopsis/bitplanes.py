@@ -17,12 +17,12 @@ from . import allocate
 def set_words(grams: DataFrame, m: list[int], h: list[int], family: str = "xx") -> DataFrame:
     """``plane, word, bits``: 64-bit words of all planes. The gram's text stays in the scan; partial
     aggregation bounds the shuffle by filter size times tasks."""
-    h1, h2 = bloom.hash_pair(F.col("gram"), family)
     sizes, probes = F.array(*[F.lit(x).cast("long") for x in m]), F.array(*[F.lit(x) for x in h])
     planes = F.filter(F.sequence(F.lit(0), F.lit(len(m) - 1)), lambda i: (F.getbit("cnt", i) == 1) & (F.get(sizes, i) > 0))
-    each = grams.select("cnt", h1.alias("h1"), h2.alias("h2")).select("h1", "h2", F.explode(planes).alias("plane"))
-    each = each.select("plane", "h1", "h2", F.get(sizes, F.col("plane")).alias("m"), F.explode(F.sequence(F.lit(0), F.get(probes, F.col("plane")) - 1)).alias("j"))
-    at = each.select("plane", bloom.position(F.col("h1"), F.col("h2"), F.col("j"), F.col("m")).alias("at"))
+    hashed = grams.select("cnt", bloom.probe_hashes(F.col("gram"), max(h, default=1), family).alias("hs"))
+    each = hashed.select("hs", F.explode(planes).alias("plane"))
+    each = each.select("plane", "hs", F.get(sizes, F.col("plane")).alias("m"), F.explode(F.sequence(F.lit(0), F.get(probes, F.col("plane")) - 1)).alias("j"))
+    at = each.select("plane", bloom.position(F.col("hs"), F.col("j"), F.col("m")).alias("at"))
     bit = F.call_function("shiftleft", F.lit(1).cast("long"), F.pmod("at", F.lit(64)).cast("int"))
     return at.groupBy("plane", F.floor(F.col("at") / 64).cast("int").alias("word")).agg(F.bit_or(bit).alias("bits"))
 
@@ -67,10 +67,9 @@ class BitPlanes:
 
     def hits(self, keys: DataFrame) -> DataFrame:
         """``keys`` (with ``gram``) times planes: ``plane, hit``."""
-        h1, h2 = bloom.hash_pair(F.col("gram"), self.family)
-        probed = keys.withColumns({"h1": h1, "h2": h2}).crossJoin(F.broadcast(self.planes.select("plane", "m", "h", "words")))
-        hit = F.forall(F.sequence(F.lit(0), F.col("h") - 1), lambda j: bloom.test_bit(F.col("words"), bloom.position(F.col("h1"), F.col("h2"), j, F.col("m"))))
-        return probed.withColumn("hit", hit).drop("h1", "h2", "m", "h", "words")
+        probed = keys.withColumn("hs", bloom.probe_hashes(F.col("gram"), max(self.h, default=1), self.family)).crossJoin(F.broadcast(self.planes.select("plane", "m", "h", "words")))
+        hit = F.forall(F.sequence(F.lit(0), F.col("h") - 1), lambda j: bloom.test_bit(F.col("words"), bloom.position(F.col("hs"), j, F.col("m"))))
+        return probed.withColumn("hit", hit).drop("hs", "m", "h", "words")
 
     def est_ngrams(self, keys: DataFrame) -> DataFrame:
         """``gram, est`` for distinct grams: weights of the planes that report a hit, uncorrected."""
@@ -86,19 +85,24 @@ class BitPlanes:
         """``dict_id, est``. ``misses``: absent entries are reported absent with rate 1 - p, so the
         misses over 1 - p estimate their number; a plane above ``saturation`` says nothing and counts 0."""
         keys = dictionary_keys(entries).select("dict_id", "gram")
-        tally = self.hits(keys).groupBy("dict_id", "plane").agg(F.count("*").alias("n"), F.count_if(F.col("hit")).alias("hits"))
-        rated = tally.join(F.broadcast(self.rates(rate)), "plane")
-        if correction == "none":
-            present = F.col("hits").cast("double")
-        elif correction == "misses":
-            present = F.when(F.col("p") > saturation, 0.0).otherwise(F.col("n") - (F.col("n") - F.col("hits")) / (1 - F.col("p")))
-        elif correction == "scaled_hits":
-            present = F.col("hits") * (1 - F.col("p"))
-        else:
-            raise ValueError(correction)
-        if clamp:
-            present = F.greatest(present, F.lit(0.0))
-        return rated.groupBy("dict_id").agg(F.sum(F.pow(F.lit(2.0), F.col("plane")) * present).alias("est"))
+        # each distinct gram is probed once, and its hits travel to the dictionaries as one bit mask
+        bit = F.call_function("shiftleft", F.lit(1).cast("long"), F.col("plane"))
+        masks = self.hits(keys.select("gram").distinct()).groupBy("gram").agg(F.bit_or(F.when(F.col("hit"), bit).otherwise(0)).alias("mask"))
+        rates = {r.plane: r.p for r in self.rates(rate).collect()}
+        tally = keys.join(masks, "gram").groupBy("dict_id").agg(F.count("*").alias("n"), *[F.count_if(F.getbit("mask", F.lit(i)) == 1).alias(f"h{i}") for i in rates])
+        est = F.lit(0.0)
+        for i, p in rates.items():
+            hits = F.col(f"h{i}").cast("double")
+            if correction == "none":
+                present = hits
+            elif correction == "misses":
+                present = F.lit(0.0) if p > saturation else F.col("n") - (F.col("n") - hits) / (1 - p)
+            elif correction == "scaled_hits":
+                present = hits * (1 - p)
+            else:
+                raise ValueError(correction)
+            est = est + F.lit(2.0**i) * (F.greatest(present, F.lit(0.0)) if clamp else present)
+        return tally.select("dict_id", est.alias("est"))
 
     def report(self) -> DataFrame:
         """``plane, n_in, m, h, fill, p_fill, p_formula``."""
