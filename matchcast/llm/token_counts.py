@@ -7,9 +7,9 @@ not once per occurrence.
 
 Plan: (1) distinct pre-tokens by a map-side combined aggregate, cut and written
 to the shared checkpoint folder; (2) pieces per pre-token in one Arrow pass over
-that table; (3) the ``head_size`` most frequent pre-tokens, a table bounded in rows
-and in bytes, are looked up by a broadcast join in the scan itself, and only the
-rare rest travels: its per-document frequencies meet the vocabulary in a
+that table; (3) the most frequent pre-tokens, at most ``head_size`` and so a table bounded in rows
+and in bytes, are looked up by a broadcast join in a scan and summed there; in a
+second scan only the rare rest travels, and its per-document frequencies meet the vocabulary in a
 shuffled join. Nothing that is broadcast grows with the corpus.
 
 Defined results: null and empty texts have 0 tokens; rows that share a ``doc_id``
@@ -69,15 +69,29 @@ def piece_counts(docs: DataFrame, vocabulary_path: str) -> DataFrame:
     return distinct.mapInArrow(count, "piece string, occurrences long, n_tokens long")
 
 
+def head_threshold(vocabulary: DataFrame, head_size: int) -> int:
+    """The least number of occurrences that at most ``head_size`` short pre-tokens have; from a histogram, without a sort."""
+    short = vocabulary.where(F.octet_length("piece") <= HEAD_PIECE_BYTES)
+    left, least = head_size, 1 << 62
+    for row in sorted(short.groupBy("occurrences").agg(F.count("*").alias("n")).collect(), reverse=True):
+        left -= row.n
+        if left < 0:
+            break
+        least = row.occurrences
+    return least
+
+
 def token_counts(docs: DataFrame, vocabulary_path: str, *, head_size: int = 1 << 17) -> DataFrame:
     """``doc_id, n_tokens`` for every document."""
     vocabulary = cut(piece_counts(docs, vocabulary_path))
-    head = vocabulary.where(F.octet_length("piece") <= HEAD_PIECE_BYTES).orderBy(F.desc("occurrences"), "piece").limit(head_size)
-    head = head.select(F.col("piece").alias("head_piece"), F.col("n_tokens").alias("head_tokens"))
-    seen = pre_tokens(docs).join(F.broadcast(head), F.col("piece") == F.col("head_piece"), "left")
-    # one row per document for all its frequent pre-tokens, one per rare pre-token with its frequency
-    rare = F.when(F.col("head_tokens").isNull(), F.col("piece"))
-    frequency = seen.groupBy("doc_id", rare.alias("rare")).agg(F.sum("head_tokens").alias("head_sum"), F.count("*").alias("frequency"))
-    joined = frequency.join(vocabulary.select(F.col("piece").alias("rare"), "n_tokens"), "rare", "left")
-    tokens = F.coalesce("head_sum", F.lit(0)) + F.coalesce(F.col("frequency") * F.col("n_tokens"), F.lit(0))
-    return joined.groupBy("doc_id").agg(F.sum(tokens).alias("n_tokens"))
+    is_head = (F.octet_length("piece") <= HEAD_PIECE_BYTES) & (F.col("occurrences") >= head_threshold(vocabulary, head_size))
+    head = F.broadcast(vocabulary.where(is_head).select(F.col("piece").alias("head_piece"), F.col("n_tokens").alias("head_tokens")))
+    known = F.col("piece") == F.col("head_piece")
+    # frequent pre-tokens are summed up in the scan: one row a document leaves each task
+    frequent = pre_tokens(docs).join(head, known, "left").groupBy("doc_id").agg(F.coalesce(F.sum("head_tokens"), F.lit(0)).alias("n"))
+    # rare ones travel once: one partitioning by piece serves their frequencies and the join
+    rare = pre_tokens(docs).where("piece is not null").join(head, known, "left_anti").repartition("piece")
+    frequency = rare.groupBy("piece", "doc_id").agg(F.count("*").alias("frequency"))
+    met = frequency.join(vocabulary.where(~is_head).select("piece", "n_tokens"), "piece")
+    summed = met.groupBy("doc_id").agg(F.sum(F.col("frequency") * F.col("n_tokens")).alias("n"))
+    return frequent.unionByName(summed).groupBy("doc_id").agg(F.sum("n").alias("n_tokens"))
