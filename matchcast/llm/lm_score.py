@@ -29,6 +29,8 @@ from . import kernel as K
 from .store import ShardedBloom, cut
 
 MAX_LEVEL = 48
+#: Hashes that a task sorts at a time: 64 MB.
+BUFFER = 1 << 23
 _TOP = np.uint64(0xFF00000000000000)
 
 
@@ -51,24 +53,32 @@ def gram_counts(docs: DataFrame, min_bigrams: int = 2) -> DataFrame:
     import pyarrow as pa
 
     def count(batches):
-        held, size = [], 0
+        # one buffer for the hashes of many texts, sorted in place: each distinct one leaves once
+        held, size = np.empty(BUFFER, np.uint64), 0
 
         def flush():
-            h, n = np.unique(np.concatenate(held), return_counts=True)
-            for a in range(0, len(h), 1 << 16):
-                yield pa.RecordBatch.from_arrays([pa.array(h[a : a + (1 << 16)].view(np.int64)), pa.array(n[a : a + (1 << 16)])], ["h", "n"])
+            h = held[:size]
+            h.sort()
+            first = K.run_starts(h)
+            for a in range(0, len(first), 1 << 16):
+                at = first[a : a + (1 << 16) + 1]
+                n = np.diff(at if len(at) > 1 << 16 else np.append(at, size))
+                yield pa.RecordBatch.from_arrays([pa.array(h[at[: len(n)]].view(np.int64)), pa.array(n)], ["h", "n"])
 
         for batch in batches:
             buf, offs, _ = K.string_column(batch.column(0))
             for lo, hi in K.slices(offs):
                 o = offs[lo : hi + 1]
                 one, two, _, begins = grams(buf[o[0] : o[-1]], o - o[0])
-                held += [one, two[~begins]]
-                size += len(one) * 2
-                if size > 12_000_000:
-                    yield from flush()
-                    held, size = [], 0
-        if held:
+                for h in (one, two[~begins]):
+                    for a in range(0, len(h), BUFFER):
+                        part = h[a : a + BUFFER]
+                        if size + len(part) > BUFFER:
+                            yield from flush()
+                            size = 0
+                        held[size : size + len(part)] = part
+                        size += len(part)
+        if size:
             yield from flush()
 
     part = docs.where("text is not null").select(F.lower("text").alias("text")).mapInArrow(count, "h long, n long")
@@ -146,7 +156,7 @@ def score(docs: DataFrame, *, mix: float = 0.7, min_bigrams: int = 2, bits_per_i
         for batch in batches:
             buf, offs, _ = K.string_column(batch.column(1))
             n, s = np.zeros(batch.num_rows, np.int64), np.zeros(batch.num_rows)
-            for lo, hi in K.slices(offs, 1 << 23):
+            for lo, hi in K.slices(offs):
                 o = offs[lo : hi + 1]
                 one, two, row, begins = grams(buf[o[0] : o[-1]], o - o[0])
                 if len(one):
