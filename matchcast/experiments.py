@@ -25,6 +25,15 @@ def _union(frames: list[DataFrame]) -> DataFrame:
     return reduce(DataFrame.unionByName, frames)
 
 
+def _report(spark: SparkSession, frames) -> DataFrame:
+    """Summaries of a row or few, each run as a job of its own: one plan over all of them would only grow the planner's work."""
+    rows, schema = [], None
+    for frame in frames:
+        rows += frame.collect()
+        schema = schema or frame.schema
+    return spark.createDataFrame(rows, schema)
+
+
 def spaced(spark: SparkSession, sf_dir: str) -> DataFrame:
     return G.gram_table(spark, sf_dir, tables.corpus(spark, sf_dir))
 
@@ -59,14 +68,14 @@ def dictionary_errors(spark: SparkSession, sf_dir: str, budgets=(10_000, 50_000,
         out.append(_scored(HeavyNgrams.build(grams, budget_bytes=b).est_dictionary(entries), actual, synopsis="heavy", budget=b))
         for v in ("full", "trimmed"):
             out.append(_scored(bitplanes.variant_estimate(grams, entries, b, v, hist), actual, synopsis=v, budget=b))
-    return _union(out)
+    return _report(spark, out)
 
 
 def bloom_variants(spark: SparkSession, sf_dir: str, budgets=(50_000, 1_000_000)) -> DataFrame:
     """The six Bloom variants over budgets."""
     grams, hist = spaced(spark, sf_dir), G.Histogram.of(spaced(spark, sf_dir))
     entries, actual = dictionary_workload(spark, sf_dir)
-    return _union([_scored(bitplanes.variant_estimate(grams, entries, b, v, hist), actual, synopsis=v, budget=b) for b in budgets for v in bitplanes.VARIANTS])
+    return _report(spark, (_scored(bitplanes.variant_estimate(grams, entries, b, v, hist), actual, synopsis=v, budget=b) for b in budgets for v in bitplanes.VARIANTS))
 
 
 def missing_estimators(spark: SparkSession, sf_dir: str, budgets=(50_000, 500_000)) -> DataFrame:
@@ -77,7 +86,7 @@ def missing_estimators(spark: SparkSession, sf_dir: str, budgets=(50_000, 500_00
     for b in budgets:
         heavy = HeavyNgrams.build(grams, budget_bytes=b)
         out += [_scored(heavy.est_dictionary(entries, m), actual, synopsis=m, budget=b) for m in MISSING]
-    return _union(out)
+    return _report(spark, out)
 
 
 def _bounded_truth(spark: SparkSession, sf_dir: str, work: list[tuple[str, str]]) -> DataFrame:
@@ -115,7 +124,7 @@ def regex_errors(spark: SparkSession, sf_dir: str, shares=(1 / 14, 1 / 4)) -> Da
             out.append(_scored(estimate_regexes(syn, spark, work), actual, "regex_id", synopsis=name, budget=b))
         for seed in (1, 2):
             out.append(_scored(DocSample.build(docs, 3 * b, seed).est_regexes(work), actual, "regex_id", synopsis=f"sample_{seed}", budget=b))
-    return _union(out)
+    return _report(spark, out)
 
 
 def synthetic_errors(spark: SparkSession, sf_dir: str, share: float = 1 / 14) -> DataFrame:
@@ -127,7 +136,7 @@ def synthetic_errors(spark: SparkSession, sf_dir: str, share: float = 1 / 14) ->
     for name, work in (("grams", workloads.synthetic_grams(grams)), ("shape_regexes", workloads.synthetic_shapes(grams))):
         actual = store.cut(truth.regex_bounded(grams, work))
         out += [_scored(syn.est_regexes(work), actual, "regex_id", workload=name, synopsis=s, budget=b) for s, syn in synopses]
-    return _union(out)
+    return _report(spark, out)
 
 
 def bit_errors(spark: SparkSession, sf_dir: str, budget: int = 100_000) -> DataFrame:
@@ -146,7 +155,7 @@ def ngram_variants(spark: SparkSession, sf_dir: str, entries_budget: int = 5000)
     grams = spaced(spark, sf_dir)
     entries, actual = dictionary_workload(spark, sf_dir)
     made = {"heavy": HeavyNgrams.build(grams, budget_entries=entries_budget), "bag_of_words": bag_of_words(grams, budget_entries=entries_budget), "sampled": SampledNgrams.build(grams, entries_budget), "residual": residual_ngrams(grams, entries_budget)}
-    return _union([_scored(s.est_dictionary(entries), actual, synopsis=name, budget=entries_budget) for name, s in made.items()])
+    return _report(spark, [_scored(s.est_dictionary(entries), actual, synopsis=name, budget=entries_budget) for name, s in made.items()])
 
 
 def sensitivity(spark: SparkSession, sf_dir: str, budget: int = 50_000) -> DataFrame:
@@ -159,7 +168,7 @@ def sensitivity(spark: SparkSession, sf_dir: str, budget: int = 50_000) -> DataF
     full = bitplanes.BitPlanes.build(grams, budget, hist=hist)
     for correction in ("none", "misses", "scaled_hits"):
         out.append(_scored(full.est_dictionary(entries, correction), actual, parameter="correction", value=correction))
-    return _union(out)
+    return _report(spark, out)
 
 
 def shape_weight(spark: SparkSession, sf_dir: str, weights=(0.0001, 0.001, 0.01, 0.1)) -> DataFrame:
@@ -171,7 +180,7 @@ def shape_weight(spark: SparkSession, sf_dir: str, weights=(0.0001, 0.001, 0.01,
     for d in weights:
         syn = ShapeSummary.build(grams, None, d=d, on_over_budget="keep")
         out.append(_scored(syn.est_regexes(work), actual, "regex_id", d=d, entries=syn.size_entries()))
-    return _union(out)
+    return _report(spark, out)
 
 
 def trim_trace(spark: SparkSession, sf_dir: str, budget: int = 50_000, c: float = 0.5) -> DataFrame:

@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from dataclasses import dataclass
 
+import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -65,11 +66,38 @@ class BitPlanes:
     def size_bytes(self) -> int:
         return sum(self.m) // 8
 
+    def masks(self, keys: DataFrame) -> DataFrame:
+        """``gram, mask`` for distinct grams: bit i is set where plane i reports a hit.
+
+        The hashes are JVM expressions; the bits are tested on arrays. A join with the planes' rows would copy
+        a plane's words for each gram and plane, as higher-order functions are interpreted.
+        """
+        import pyarrow as pa
+
+        width = max(self.h, default=1)
+        planes = [(r.plane, r.m, r.h, np.array(r.words, np.int64).view(np.uint8)) for r in self.planes.select("plane", "m", "h", "words").collect()]
+        sent = keys.sparkSession.sparkContext.broadcast(planes)
+
+        def test(batches):
+            for batch in batches:
+                hashes = np.asarray(batch.column(1).flatten()).reshape(batch.num_rows, width)
+                mask = np.zeros(batch.num_rows, np.int64)
+                for plane, m, h, bits in sent.value:
+                    hit = np.ones(batch.num_rows, np.int64)
+                    for j in range(h):
+                        at = np.mod(hashes[:, j], m)
+                        hit &= (bits[at >> 3] >> (at & 7).astype(np.uint8)) & 1
+                    mask |= hit << plane
+                yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(mask)], ["gram", "mask"])
+
+        hashed = keys.select("gram").distinct().select("gram", bloom.probe_hashes(F.col("gram"), width, self.family).alias("hs"))
+        return hashed.mapInArrow(test, "gram string, mask long")
+
     def hits(self, keys: DataFrame) -> DataFrame:
         """``keys`` (with ``gram``) times planes: ``plane, hit``."""
-        probed = keys.withColumn("hs", bloom.probe_hashes(F.col("gram"), max(self.h, default=1), self.family)).crossJoin(F.broadcast(self.planes.select("plane", "m", "h", "words")))
-        hit = F.forall(F.sequence(F.lit(0), F.col("h") - 1), lambda j: bloom.test_bit(F.col("words"), bloom.position(F.col("hs"), j, F.col("m"))))
-        return probed.withColumn("hit", hit).drop("hs", "m", "h", "words")
+        planes = F.array(*[F.lit(i) for i, (k, m) in enumerate(zip(self.n, self.m)) if k and m])
+        each = keys.join(self.masks(keys), "gram").withColumn("plane", F.explode(planes))
+        return each.withColumn("hit", F.getbit("mask", F.col("plane")) == 1).drop("mask")
 
     def est_ngrams(self, keys: DataFrame) -> DataFrame:
         """``gram, est`` for distinct grams: weights of the planes that report a hit, uncorrected."""
@@ -86,8 +114,7 @@ class BitPlanes:
         misses over 1 - p estimate their number; a plane above ``saturation`` says nothing and counts 0."""
         keys = dictionary_keys(entries).select("dict_id", "gram")
         # each distinct gram is probed once, and its hits travel to the dictionaries as one bit mask
-        bit = F.call_function("shiftleft", F.lit(1).cast("long"), F.col("plane"))
-        masks = self.hits(keys.select("gram").distinct()).groupBy("gram").agg(F.bit_or(F.when(F.col("hit"), bit).otherwise(0)).alias("mask"))
+        masks = self.masks(keys)
         rates = {r.plane: r.p for r in self.rates(rate).collect()}
         tally = keys.join(masks, "gram").groupBy("dict_id").agg(F.count("*").alias("n"), *[F.count_if(F.getbit("mask", F.lit(i)) == 1).alias(f"h{i}") for i in rates])
         est = F.lit(0.0)
