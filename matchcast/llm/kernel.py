@@ -97,7 +97,7 @@ def string_column(column) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     return buf[offs[0] : offs[-1]], offs - offs[0], null
 
 
-def slices(offs: np.ndarray, limit: int = 1 << 21):
+def slices(offs: np.ndarray, limit: int = 1 << 20):
     """Row ranges holding about ``limit`` bytes each; a longer text stands alone."""
     lo, n = 0, len(offs) - 1
     while lo < n:

@@ -76,7 +76,7 @@ def anchor_counts(docs: DataFrame, window: int, cover, period: int) -> DataFrame
     def count(batches):
         for batch in batches:
             buf, offs, _ = K.string_column(batch.column(1))
-            for lo, hi in K.slices(offs, 1 << 23):
+            for lo, hi in K.slices(offs, 1 << 21):
                 o = offs[lo : hi + 1]
                 prefix, first, _ = word_arrays(buf[o[0] : o[-1]], o - o[0])
                 at, _ = anchors(first, window, cover, period)
