@@ -59,7 +59,7 @@ def _scored(estimate: DataFrame, actual: DataFrame, key: str = "dict_id", **tags
 BUDGETS = (10_000, 20_000, 50_000, 100_000, 200_000, 500_000, 1_000_000)
 
 
-def dictionary_errors(spark: SparkSession, sf_dir: str, budgets=(10_000, 50_000, 200_000, 1_000_000)) -> DataFrame:
+def dictionary_errors(spark: SparkSession, sf_dir: str, budgets=(50_000, 500_000)) -> DataFrame:
     """Heavy n-grams, bit planes and trimmed bit planes over budgets."""
     grams, hist = spaced(spark, sf_dir), G.Histogram.of(spaced(spark, sf_dir))
     entries, actual = dictionary_workload(spark, sf_dir)
@@ -71,14 +71,14 @@ def dictionary_errors(spark: SparkSession, sf_dir: str, budgets=(10_000, 50_000,
     return _report(spark, out)
 
 
-def bloom_variants(spark: SparkSession, sf_dir: str, budgets=(50_000, 1_000_000)) -> DataFrame:
+def bloom_variants(spark: SparkSession, sf_dir: str, budgets=(200_000,)) -> DataFrame:
     """The six Bloom variants over budgets."""
     grams, hist = spaced(spark, sf_dir), G.Histogram.of(spaced(spark, sf_dir))
     entries, actual = dictionary_workload(spark, sf_dir)
     return _report(spark, (_scored(bitplanes.variant_estimate(grams, entries, b, v, hist), actual, synopsis=v, budget=b) for b in budgets for v in bitplanes.VARIANTS))
 
 
-def missing_estimators(spark: SparkSession, sf_dir: str, budgets=(50_000, 500_000)) -> DataFrame:
+def missing_estimators(spark: SparkSession, sf_dir: str, budgets=(100_000,)) -> DataFrame:
     """The four answers for grams that are not stored."""
     grams = spaced(spark, sf_dir)
     entries, actual = dictionary_workload(spark, sf_dir)
@@ -111,7 +111,7 @@ def decomposition(spark: SparkSession, sf_dir: str) -> DataFrame:
     return metrics.average_error(errors, "grade")
 
 
-def regex_errors(spark: SparkSession, sf_dir: str, shares=(1 / 14, 1 / 4)) -> DataFrame:
+def regex_errors(spark: SparkSession, sf_dir: str, shares=(1 / 14,)) -> DataFrame:
     """Shapes, heavy n-grams and two document samples over entry budgets, on the regexes of grades G1 to G3."""
     work = workloads.regex_workload("G1 G2 G3")
     grams, docs = surface(spark, sf_dir), tables.corpus(spark, sf_dir)
