@@ -303,7 +303,7 @@ for _k, _sql, _steps in ((2, _SHAPE2, 1), (3, _SHAPE3, 2)):
     "shape_single_position",
     f"""WITH {SQL_GRAMS}, shaped AS (SELECT {_SHAPE2} AS shape, gram, cnt FROM grams WHERE n = 1),
 each AS (SELECT shape, i AS pos, substr(gram, CAST(i AS INT), 1) AS ch, cnt FROM shaped, unnest(range(1, length(gram) + 1)) AS r(i) WHERE substr(gram, CAST(i AS INT), 1) <> substr(shape, CAST(i AS INT), 1))
-SELECT shape, CAST(pos AS INT) AS pos, ch, count(*) AS members, round(count(*) - 1 - 0.01 * sum(cnt) * (length(shape) - 1), 6) AS least_utility FROM each GROUP BY shape, pos, ch HAVING count(*) > 1""",
+SELECT shape, CAST(pos AS INT) AS pos, ch, count(*) AS members, round(count(*) - 1 - CAST(0.01 AS DOUBLE) * sum(cnt) * (length(shape) - 1), 6) AS least_utility FROM each GROUP BY shape, pos, ch HAVING count(*) > 1""",
 )
 def shape_single_position(spark, sf_dir):
     """Candidates that keep one position: members, and the utility if every other position rolls up."""
@@ -483,7 +483,7 @@ def query1_parts(spark, sf_dir):
     return out.select("l_orderkey", "l_linenumber", "p_name")
 
 
-@query("plan_costs", "SELECT * FROM (VALUES (10000, 'defer', 0.01), (10000000, 'push', 10.0)) AS v(join_rows, place, ratio)")
+@query("plan_costs", "SELECT join_rows, place, CAST(ratio AS DOUBLE) AS ratio FROM (VALUES (10000, 'defer', 0.01), (10000000, 'push', 10.0)) AS v(join_rows, place, ratio)")
 def plan_costs(spark, sf_dir):
     rows = [(n, (p := planner.place(1_000_000, n)).where, p.ratio) for n in (10_000, 10_000_000)]
     return spark.createDataFrame(rows, "join_rows int, place string, ratio double")
