@@ -10,13 +10,15 @@ consecutive windows the leftmost of the lowest rank scores a point, and a window
 Two filters compare by their common bits above what chance would give, scaled to
 0..100; two digests by the mean, over the filters of the shorter chain, of the best score in the other.
 
-``fingerprints`` yields every document's digest and its best match: documents that share one of
-their eight lowest feature hashes with others are compared with the smallest
-``doc_id`` that has it, so copies in any number cost one comparison each.
+``fingerprints`` yields every document's digest and its best match among all documents that share
+a selected feature with it, whichever of the two is longer or comes first. Lists of the holders of a feature are complete; equal digests are
+one member of a list, lists with the same members are one list, and all members of a list are compared, hot
+lists by matrix products, without any cap. Each list leaves the best matches of its members only, so what is moved
+grows with the postings, not with the pairs. Documents without a common feature overlap by chance alone and do not match.
 
 Defined results: texts under 127 bytes (null and empty ones too) have no whole neighbourhood and an empty digest, which
 matches nothing; a null ``doc_id`` keeps its digest but is not compared; every
-row has its own digest, and rows that share a ``doc_id`` are not compared with one another; ties between windows go to the leftmost,
+row has its own digest and match, and rows that share a ``doc_id`` do not match one another; ties between windows go to the leftmost,
 between matches to the smallest ``doc_id``; other columns are not read.
 """
 
@@ -160,11 +162,11 @@ def similarity(a: bytes, b: bytes) -> int:
     chance = np.outer(x.sum(1), y.sum(1)) / FILTER_BITS
     floor = chance + 0.3 * (most - chance)
     score = np.where(common > floor, (common - floor) / np.maximum(most - floor, 1e-9), 0)
-    return int(np.floor(100 * score.max(1).mean() + 1e-6))
+    return int(np.floor(100 * score.max(1).mean(dtype=np.float64) + 1e-6))
 
 
 def digests(docs: DataFrame, ranks: np.ndarray) -> DataFrame:
-    """``doc_id, n_features, digest, anchors``: the anchors are the eight lowest feature hashes."""
+    """``doc_id, n_features, digest, features``: the features are the hashes of all that were selected."""
     import pyarrow as pa
 
     def make(batches):
@@ -174,39 +176,149 @@ def digests(docs: DataFrame, ranks: np.ndarray) -> DataFrame:
                 o = offs[lo : hi + 1]
                 row, h = select_features(buf[o[0] : o[-1]], o - o[0], ranks)
                 edge = np.searchsorted(row, np.arange(hi - lo + 1))
-                parts = [h[a:b] for a, b in zip(edge[:-1], edge[1:])]
-                low = [np.sort(K.mix64(p))[:8].view(np.int64) for p in parts]
-                yield pa.RecordBatch.from_arrays(
-                    [batch.column(0).slice(lo, hi - lo), pa.array(np.diff(edge).astype(np.int64)), pa.array([digest(p) for p in parts], pa.binary()), pa.array(low, pa.list_(pa.int64()))],
-                    ["doc_id", "n_features", "digest", "anchors"],
-                )
+                made = [digest(h[a:b]) for a, b in zip(edge[:-1], edge[1:])]
+                features = pa.ListArray.from_arrays(pa.array(edge.astype(np.int32)), pa.array(h.view(np.int64)))
+                yield pa.RecordBatch.from_arrays([batch.column(0).slice(lo, hi - lo), pa.array(np.diff(edge).astype(np.int64)), pa.array(made, pa.binary()), features], ["doc_id", "n_features", "digest", "features"])
 
     kind = dict(docs.dtypes)["doc_id"]
-    return docs.select("doc_id", "text").mapInArrow(make, f"doc_id {kind}, n_features long, digest binary, anchors array<long>")
+    return docs.select("doc_id", "text").mapInArrow(make, f"doc_id {kind}, n_features long, digest binary, features array<long>")
 
 
-def compare(pairs: DataFrame) -> DataFrame:
-    """``doc_id, match_id, overlap`` from ``doc_id, match_id, digest, other``."""
+def shared_lists(posted: DataFrame) -> DataFrame:
+    """``list, node``: the holders of each feature that two or more nodes have; lists are named by their members. ``posted`` is ``feature, node``."""
     import pyarrow as pa
 
-    def rate(batches):
+    def meet(batches):
+        held = np.zeros((0, 2), np.int64)  # the run still open at the end of a batch
         for batch in batches:
-            got = [similarity(a, b) for a, b in zip(batch.column(2).to_pylist(), batch.column(3).to_pylist())]
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(got, pa.int64())], ["doc_id", "match_id", "overlap"])
+            rows = np.stack([np.asarray(batch.column(k)) for k in range(2)], 1)
+            rows = np.concatenate([held, rows]) if len(held) else rows
+            if len(rows):
+                open_at = int(np.searchsorted(rows[:, 0], rows[-1, 0]))
+                yield from lists(rows[:open_at])
+                held = rows[open_at:]
+        yield from lists(held)
+
+    def lists(rows):
+        new = np.ones(len(rows), bool)
+        new[1:] = (rows[1:] != rows[:-1]).any(1)
+        rows = rows[new]
+        start = K.run_starts(rows[:, 0])
+        size = np.diff(np.append(start, len(rows)))
+        if not (size > 1).any():
+            return
+        with np.errstate(over="ignore"):
+            name = K.mix64(np.add.reduceat(K.mix64(rows[:, 1].view(np.uint64)), start) + size.astype(np.uint64))
+        many = np.flatnonzero(size > 1)
+        many = many[np.unique(name[many], return_index=True)[1]]
+        took = np.zeros(len(size), bool)
+        took[many] = True
+        inside = np.repeat(took, size)
+        yield pa.RecordBatch.from_arrays([pa.array(np.repeat(name, size)[inside].view(np.int64)), pa.array(rows[inside, 1])], ["list", "node"])
+
+    met = posted.repartition("feature").sortWithinPartitions("feature", "node").mapInArrow(meet, "list long, node long")
+    return met.distinct()
+
+
+def _overlaps(bits: list[np.ndarray], lo: int, hi: int) -> np.ndarray:
+    """``similarity`` of members lo..hi-1, one row each, with all members; -1 with itself."""
+    n = np.array([len(b) for b in bits])
+    edge = np.append(0, np.cumsum(n))
+    x = np.unpackbits(np.concatenate(bits[lo:hi]), axis=1).astype(np.float32)
+    x_at, x_bits = edge[lo:hi] - edge[lo], x.sum(1)
+    out = np.empty((hi - lo, len(bits)), np.int8)
+    a = 0
+    while a < len(bits):
+        b = max(a + 1, int(np.searchsorted(edge, edge[a] + 1024, "right")) - 1)
+        y = np.unpackbits(np.concatenate(bits[a:b]), axis=1).astype(np.float32)
+        y_at, y_bits = edge[a:b] - edge[a], y.sum(1)
+        common, most = x @ y.T, np.minimum.outer(x_bits, y_bits)
+        chance = np.outer(x_bits, y_bits) / FILTER_BITS
+        floor = chance + 0.3 * (most - chance)
+        score = np.where(common > floor, (common - floor) / np.maximum(most - floor, 1e-9), 0)
+        # the mean over the shorter chain of the best in the other
+        mine = np.add.reduceat(np.maximum.reduceat(score, y_at, axis=1).astype(np.float64), x_at, axis=0) / n[lo:hi, None]
+        other = np.add.reduceat(np.maximum.reduceat(score, x_at, axis=0).astype(np.float64), y_at, axis=1) / n[None, a:b]
+        out[:, a:b] = np.floor(100 * np.where(n[lo:hi, None] <= n[None, a:b], mine, other) + 1e-6)
+        a = b
+    out[np.arange(hi - lo), np.arange(lo, hi)] = -1
+    return out
+
+
+def best_in_list(found: list[bytes], least: list, second: list):
+    """Member, match and overlap of the best match of every member, and of the best under another ``doc_id`` than that.
+
+    A member stands for all documents of its digest, of which it offers the two smallest ids: whoever must not
+    be matched with the one takes the other."""
+    bits = [np.frombuffer(d, np.uint8).reshape(-1, FILTER_BITS // 8) for d in found]
+    offers = sorted([(i, k) for k, i in enumerate(least)] + [(i, k) for k, i in enumerate(second) if i is not None])
+    ids, whose = [i for i, _ in offers], np.array([k for _, k in offers])
+    same = np.cumsum([False] + [a != b for a, b in zip(ids, ids[1:])])
+    edge = np.append(0, np.cumsum([len(b) for b in bits]))
+    lo = 0
+    while lo < len(bits):
+        hi = max(lo + 1, int(np.searchsorted(edge, edge[lo] + 512, "right")) - 1)
+        rated = _overlaps(bits, lo, hi)[:, whose]
+        row = np.arange(hi - lo)
+        first = rated.argmax(1)
+        top = rated[row, first]
+        rated[same[None, :] == same[first][:, None]] = -1
+        next_ = rated.argmax(1)
+        for at, value in ((first, top), (next_, rated[row, next_])):
+            yield from ((lo + r, ids[at[r]], int(value[r])) for r in np.flatnonzero(value >= 0))
+        lo = hi
+
+
+def best_matches(listed: DataFrame) -> DataFrame:
+    """``node, match_id, overlap`` from ``list, node, digest, least, second``: the offers that each list makes its members."""
+    import pyarrow as pa
+
+    kind = dict(listed.dtypes)["least"]
 
-    kind = dict(pairs.dtypes)["doc_id"]
-    return pairs.select("doc_id", "match_id", "digest", "other").mapInArrow(rate, f"doc_id {kind}, match_id {kind}, overlap long")
+    def rate(batches):
+        held, name = [], None  # the run still open at the end of a batch
+        for batch in batches:
+            lists = np.asarray(batch.column(0))
+            starts = K.run_starts(lists)
+            out = []
+            for a, b in zip(starts, np.append(starts[1:], len(lists))):
+                if lists[a] != name:
+                    out += run(held)
+                    held, name = [], lists[a]
+                held.append(batch.slice(a, b - a))
+            if out:
+                yield packed(out, batch.column(3).type)
+        if held and (out := run(held)):
+            yield packed(out, held[0].column(3).type)
+
+    def run(held):
+        if not held:
+            return []
+        node, found, least, second = ([x for part in held for x in part.column(k).to_pylist()] for k in range(1, 5))
+        return [(node[k], i, n) for k, i, n in best_in_list(found, least, second)]
+
+    def packed(out, id_type):
+        node, match, overlap = zip(*out)
+        return pa.RecordBatch.from_arrays([pa.array(node, pa.int64()), pa.array(match, id_type), pa.array(overlap, pa.int64())], ["node", "match_id", "overlap"])
+
+    return listed.select("list", "node", "digest", "least", "second").repartition("list").sortWithinPartitions("list").mapInArrow(rate, f"node long, match_id {kind}, overlap long")
 
 
 def fingerprints(docs: DataFrame) -> DataFrame:
     """``doc_id, n_features, digest, match_id, overlap``."""
-    made = cut(digests(docs, bin_ranks(bin_histogram(docs))))
-    named = made.where("doc_id is not null")
-    posted = named.select("doc_id", F.explode("anchors").alias("anchor"))
-    heads = posted.groupBy("anchor").agg(F.min("doc_id").alias("match_id"), F.max("doc_id").alias("last")).where("match_id <> last").select("anchor", "match_id")
-    pairs = posted.join(heads, "anchor").where("match_id <> doc_id").select("doc_id", "match_id").distinct()
-    mine = named.select("doc_id", "digest")
-    other = named.groupBy("doc_id").agg(F.min("digest").alias("other")).withColumnRenamed("doc_id", "match_id")
-    rated = compare(pairs.join(mine, "doc_id").join(other, "match_id"))
-    best = rated.groupBy("doc_id").agg(F.max_by(F.struct("match_id", "overlap"), F.struct("overlap", -F.col("match_id"))).alias("best"))
-    return made.join(best, "doc_id", "left").select("doc_id", "n_features", "digest", F.col("best.match_id").alias("match_id"), F.col("best.overlap").alias("overlap"))
+    # a digest is named by a hash of itself
+    made = cut(digests(docs, bin_ranks(bin_histogram(docs))).withColumn("node", F.xxhash64("digest")))
+    named = made.where("doc_id is not null and n_features > 0")
+    holders = named.select("node", "doc_id").distinct()
+    least = holders.groupBy("node").agg(F.min("doc_id").alias("least"))
+    second = holders.join(least, "node").where("doc_id <> least").groupBy("node").agg(F.min("doc_id").alias("second"))
+    nodes = cut(least.join(second, "node", "left"))
+    lists = shared_lists(named.select(F.explode("features").alias("feature"), "node"))
+    # one row of each digest, that of its smallest holder, gives the bytes
+    found = named.select("node", "doc_id", "digest").join(nodes.withColumnRenamed("node", "head"), (F.col("node") == F.col("head")) & (F.col("doc_id") == F.col("least")))
+    found = found.groupBy("node").agg(F.first("digest").alias("digest"), F.first("least").alias("least"), F.first("second").alias("second"))
+    offers = best_matches(lists.join(found, "node"))
+    copies = nodes.where("second is not null").select("node", F.explode(F.array("least", "second")).alias("match_id"), F.lit(100).cast("long").alias("overlap"))
+    rated = holders.join(offers.unionByName(copies), "node").where("match_id <> doc_id")
+    best = rated.groupBy("doc_id", "node").agg(F.min(F.struct((-F.col("overlap")).alias("less"), "match_id")).alias("best"))
+    return made.join(best, ["doc_id", "node"], "left").select("doc_id", "n_features", "digest", F.col("best.match_id").alias("match_id"), (-F.col("best.less")).alias("overlap"))

@@ -245,3 +245,35 @@ def test_fingerprints_odd_rows(spark):
     got = P.fingerprints(odd(spark)).collect()
     assert len(got) == 9 and all(r.n_features == 0 and r.match_id is None for r in got if r.doc_id in (1, 2, 3, 5))
     assert P.fingerprints(empty(spark)).count() == 0
+
+
+def test_every_document_gets_its_best_match(spark):
+    rng = random.Random(21)
+    word = lambda: "".join(rng.choice("abcdefghijklmnopqrstuvwxyz0123456789") for _ in range(rng.randint(2, 9)))
+    passage = lambda n: " ".join(word() for _ in range(n))
+    plate, rows = passage(60), {1: passage(200)}
+    rows[2] = rows[3] = rows[1]
+    for i in range(10, 20):  # long documents with the same boilerplate, excerpts out of their middle, loose copies of them
+        body = passage(4000).split()
+        rows[i] = plate + " " + " ".join(body)
+        rows[i + 10] = " ".join(body[1500:1700])
+        rows[i + 20] = " ".join(body[:3000] + passage(500).split())
+        rows[i + 30] = plate + " " + passage(150)
+    got = {r.doc_id: r for r in P.fingerprints(spark.createDataFrame(list(rows.items()), "doc_id long, text string")).collect()}
+    assert [(got[i].match_id, got[i].overlap) for i in (1, 2, 3)] == [(2, 100), (1, 100), (1, 100)]
+    best = {i: max(P.similarity(got[i].digest, got[j].digest) for j in got if j != i) for i in got}
+    like = [i for i in got if best[i] >= 20]
+    assert len(like) >= 30 and all(i in like for i in range(20, 30))
+    assert all(got[i].overlap == P.similarity(got[i].digest, got[got[i].match_id].digest) for i in got if got[i].match_id)
+    assert sum((got[i].overlap or 0) >= best[i] for i in like) >= 0.9 * len(like)
+    assert all(got[i].match_id in (i - 10, i + 10) for i in range(20, 30))
+
+
+def test_rows_of_one_id_do_not_match(spark):
+    rng = random.Random(22)
+    a, b = (" ".join(f"{rng.randrange(10**9):x}" for _ in range(300)) for _ in range(2))
+    rows = [("v", a), ("v", a + " " + b), ("v", a), (None, a)]
+    got = P.fingerprints(spark.createDataFrame(rows, "doc_id string, text string")).collect()
+    assert len(got) == 4 and all(r.match_id is None for r in got)
+    got = P.fingerprints(spark.createDataFrame([*rows, ("w", b)], "doc_id string, text string")).collect()
+    assert sorted((r.doc_id, r.match_id) for r in got if r.match_id) == [("v", "w"), ("w", "v")]
