@@ -3,9 +3,9 @@
 Unigrams and bigrams of all documents are counted exactly. A count c enters the
 filter as its level 1 + floor(log2 c): the n-gram is inserted once for every level up to its own. A lookup
 probes level after level until one is absent and answers the mean count of the last level present.
-The filter is built in shards by the executors, its size is checked, and it is broadcast.
-Unigrams are all kept; bigrams are kept from ``min_bigrams`` = 2 occurrences on, at every corpus size:
-a document's own once-only bigrams say nothing about the corpus.
+The filter is built in shards by the executors in the job that counts, so counts are never written; its size is checked, and it is broadcast.
+Unigrams are all kept, and bigrams from ``min_bigrams`` occurrences on: the query keeps every bigram, and so does
+the default where a ``reference`` is given; without one the default is 2.
 
 P(w | v) = mix * min(c(vw), c(v)) / c(v) + (1 - mix) * (c(w) + 1) / (tokens + types + 1),
 the first token of a text taking the second term alone. A filter above ``max_filter_bytes`` is not
@@ -26,7 +26,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import kernel as K
-from .store import ShardedBloom, cut
+from .store import SHARD_BITS, ShardedBloom, SizedBloom, cut, new_folder, shard_of, shared_files
 
 MAX_LEVEL = 48
 #: Hashes that a task sorts at a time: 64 MB.
@@ -48,8 +48,8 @@ def grams(buf: np.ndarray, offs: np.ndarray):
     return one & ~np.uint64(1), two | np.uint64(1), row, begins
 
 
-def gram_counts(docs: DataFrame, min_bigrams: int = 2) -> DataFrame:
-    """``h, n``: counts over all documents of every unigram and of the bigrams seen ``min_bigrams`` times."""
+def partial_counts(docs: DataFrame) -> DataFrame:
+    """``h, n``: counts of unigrams and bigrams, to be summed by ``h``."""
     import pyarrow as pa
 
     def count(batches):
@@ -81,8 +81,12 @@ def gram_counts(docs: DataFrame, min_bigrams: int = 2) -> DataFrame:
         if size:
             yield from flush()
 
-    part = docs.where("text is not null").select(F.lower("text").alias("text")).mapInArrow(count, "h long, n long")
-    total = part.repartition("h").groupBy("h").agg(F.sum("n").alias("n"))
+    return docs.where("text is not null").select(F.lower("text").alias("text")).mapInArrow(count, "h long, n long")
+
+
+def gram_counts(docs: DataFrame, min_bigrams: int = 2) -> DataFrame:
+    """``h, n``: counts over all documents of every unigram and of the bigrams seen ``min_bigrams`` times."""
+    total = partial_counts(docs).repartition("h").groupBy("h").agg(F.sum("n").alias("n"))
     return total.where((F.col("h").bitwiseAND(1) == 0) | (F.col("n") >= min_bigrams))
 
 
@@ -107,9 +111,55 @@ def expand_levels(batch) -> np.ndarray:
     return np.concatenate([level_hash(h[k >= j], j) for j in range(1, int(k.max(initial=0)) + 1)] or [np.zeros(0, np.uint64)])
 
 
+def build_shards(docs: DataFrame, folder: str, min_bigrams: int, bits_per_item: float, probes: int) -> tuple[np.ndarray, int, int]:
+    """Counts all n-grams and writes the filter into ``folder``, a file for each shard. Bytes of each shard, tokens, types.
+
+    A shard is sized by the levels that it holds, so the count and the filter take one shuffle together."""
+    import pyarrow as pa
+
+    def summed(h: np.ndarray, n: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        order = np.argsort(h)
+        h, n = h[order], n[order]
+        at = K.run_starts(h)
+        return (h[at], np.add.reduceat(n, at)) if len(at) else (h, n)
+
+    def fill(batches):
+        h, n = np.zeros(0, np.uint64), np.zeros(0, np.int64)
+        open_h, open_n, size = [], [], 0
+        for batch in batches:
+            open_h.append(np.asarray(batch.column(0)).view(np.uint64))
+            open_n.append(np.asarray(batch.column(1)))
+            size += batch.num_rows
+            if size > BUFFER // 2:
+                h, n = summed(np.concatenate([h, *open_h]), np.concatenate([n, *open_n]))
+                open_h, open_n, size = [], [], 0
+        h, n = summed(np.concatenate([h, *open_h]), np.concatenate([n, *open_n]))
+        one = (h & np.uint64(1)) == 0
+        shard = (h >> np.uint64(64 - SHARD_BITS)).astype(np.int64)
+        starts = K.run_starts(shard)
+        for a, b in zip(starts, np.append(starts[1:], len(h))):
+            used = one[a:b] | (n[a:b] >= min_bigrams)
+            g, k = h[a:b][used], level(n[a:b][used])
+            width = max(8, int(np.ceil(k.sum() * bits_per_item / 8)))
+            block = np.zeros(width * 8, np.uint8)
+            for lo in range(0, len(g), 1 << 20):
+                for j in range(1, int(k[lo : lo + (1 << 20)].max(initial=0)) + 1):
+                    level_j = level_hash(g[lo : lo + (1 << 20)][k[lo : lo + (1 << 20)] >= j], j)
+                    for probe in range(probes):
+                        block[ShardedBloom.positions(level_j, probe, np.uint64(width * 8)).astype(np.int64)] = 1
+            shared_files(folder).write(str(shard[a]), np.packbits(block, bitorder="little").tobytes())
+            yield pa.RecordBatch.from_arrays([pa.array([int(x)], pa.int64()) for x in (shard[a], width, n[a:b][one[a:b]].sum(), one[a:b].sum())], ["shard", "width", "tokens", "types"])
+
+    rows = partial_counts(docs).repartition(shard_of("h")).mapInArrow(fill, "shard long, width long, tokens long, types long").collect()
+    widths = np.zeros(1 << SHARD_BITS, np.int64)
+    for r in rows:
+        widths[r.shard] = r.width
+    return widths, sum(r.tokens for r in rows), sum(r.types for r in rows)
+
+
 @dataclass
 class BloomLM:
-    bloom: ShardedBloom
+    bloom: ShardedBloom | SizedBloom
     tokens: int
     types: int
     mix: float
@@ -137,18 +187,19 @@ def log_probs(c_w, c_v, c_vw, begins, tokens: int, types: int, mix: float) -> np
     return np.log(np.where(begins, low, mix * high + (1 - mix) * low))
 
 
-def score(docs: DataFrame, *, mix: float = 0.7, min_bigrams: int = 2, bits_per_item: float = 10, probes: int = 5, max_filter_bytes: int = 256 << 20, reference: DataFrame | None = None) -> DataFrame:
+def score(docs: DataFrame, *, mix: float = 0.7, min_bigrams: int | None = None, bits_per_item: float = 10, probes: int = 5, max_filter_bytes: int = 256 << 20, reference: DataFrame | None = None) -> DataFrame:
     """``doc_id, n_tokens, mean_log_prob, perplexity`` under the model of ``reference`` (``docs`` itself unless given)."""
     import pyarrow as pa
 
-    counts = cut(gram_counts(docs if reference is None else reference, min_bigrams))
-    unigram = F.col("h").bitwiseAND(1) == 0
-    levels = F.least(F.floor(F.log2("n") + 1e-9) + 1, F.lit(MAX_LEVEL))
-    total = counts.agg(F.sum(F.when(unigram, F.col("n"))).alias("tokens"), F.count_if(unigram).alias("types"), F.sum(levels).alias("items")).first()
-    tokens, types, items = total.tokens or 0, total.types or 0, int(total["items"] or 0)
-    if ShardedBloom.shard_bytes(items, bits_per_item) * 256 > max_filter_bytes:
-        return score_by_join(docs, counts, tokens, types, mix)
-    bloom = ShardedBloom.build(counts, items, bits_per_item=bits_per_item, probes=probes, expand=expand_levels)
+    if min_bigrams is None:
+        min_bigrams = 2 if reference is None else 1
+    seen = docs if reference is None else reference
+    folder = new_folder(docs.sparkSession, "lm")
+    widths, tokens, types = build_shards(seen, folder, min_bigrams, bits_per_item, probes)
+    if widths.sum() > max_filter_bytes:
+        return score_by_join(docs, cut(gram_counts(seen, min_bigrams)), tokens, types, mix)
+    bloom = SizedBloom.load(folder, widths, 0, len(widths), probes)
+    shared_files(folder).drop()
     sent = docs.sparkSession.sparkContext.broadcast(BloomLM(bloom, tokens, types, mix))
 
     def rate(batches):

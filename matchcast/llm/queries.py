@@ -31,7 +31,7 @@ def op3_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op4_lm_scores(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return lm_score.score(table(spark, sf_dir, "documents"))
+    return lm_score.score(table(spark, sf_dir, "documents"), min_bigrams=1)
 
 
 def op5_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:

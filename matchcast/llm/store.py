@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import tempfile
+import uuid
 
 import numpy as np
 from pyspark.sql import DataFrame
@@ -32,6 +33,38 @@ def cut(df: DataFrame) -> DataFrame:
     return df.checkpoint(eager=True)
 
 
+def new_folder(spark, name: str) -> str:
+    return f"{shared_folder(spark)}/{name}-{uuid.uuid4().hex}"
+
+
+class shared_files:
+    """Files of bytes in a shared folder, from the driver and from tasks alike."""
+
+    def __init__(self, folder: str):
+        from pyarrow import fs
+
+        if folder.startswith("file:"):
+            folder = "/" + folder[len("file:") :].lstrip("/")
+        self.fs, self.path = fs.FileSystem.from_uri(folder)
+
+    def write(self, name: str, data: bytes) -> None:
+        """Whole or not at all, so a task may be repeated."""
+        self.fs.create_dir(self.path)
+        with self.fs.open_output_stream(part := f"{self.path}/{uuid.uuid4().hex}") as out:
+            out.write(data)
+        self.fs.move(part, f"{self.path}/{name}")
+
+    def read(self, name: str) -> bytes:
+        with self.fs.open_input_stream(f"{self.path}/{name}") as f:
+            return f.read()
+
+    def drop(self) -> None:
+        from pyarrow import fs
+
+        if self.fs.get_file_info(self.path).type == fs.FileType.Directory:
+            self.fs.delete_dir(self.path)
+
+
 def first_by_hash(rows: DataFrame, key: str, size: int, seed: int, about: int) -> DataFrame:
     """The ``size`` rows that come first by hash of the key, then by all their columns in order.
 
@@ -120,3 +153,31 @@ class ShardedBloom:
         for r in rows:
             bits[r.shard] = np.frombuffer(r.bits, np.uint8)
         return cls(bits, probes)
+
+
+class SizedBloom:
+    """Shards ``first`` and on of a filter whose shards differ in size; ``widths`` are their bytes, 0 for one without rows."""
+
+    def __init__(self, flat: np.ndarray, widths: np.ndarray, first: int, probes: int):
+        self.flat, self.first, self.probes = np.append(flat, np.uint8(0)), first, probes
+        self.base = np.cumsum(widths) - widths
+        self.m = np.maximum(widths * 8, 1).astype(np.uint64)
+
+    @classmethod
+    def load(cls, folder: str, widths: np.ndarray, first: int, end: int, probes: int) -> "SizedBloom":
+        files = shared_files(folder)
+        parts = [np.frombuffer(files.read(str(k)), np.uint8) for k in range(first, end) if widths[k]]
+        return cls(np.concatenate([np.zeros(0, np.uint8), *parts]), widths[first:end], first, probes)
+
+    def probe(self, h: np.ndarray) -> np.ndarray:
+        out = np.zeros(len(h), bool)
+        shard = (h >> np.uint64(64 - SHARD_BITS)).astype(np.int64) - self.first
+        live = np.flatnonzero(self.m[shard] > 1)
+        for j in range(self.probes):
+            at = ShardedBloom.positions(h[live], j, self.m[shard[live]])
+            hit = (self.flat[self.base[shard[live]] + (at >> np.uint64(3)).astype(np.int64)] >> (at & np.uint64(7)).astype(np.uint8)) & 1
+            live = live[hit == 1]
+            if len(live) == 0:
+                return out
+        out[live] = True
+        return out

@@ -277,3 +277,14 @@ def test_rows_of_one_id_do_not_match(spark):
     assert len(got) == 4 and all(r.match_id is None for r in got)
     got = P.fingerprints(spark.createDataFrame([*rows, ("w", b)], "doc_id string, text string")).collect()
     assert sorted((r.doc_id, r.match_id) for r in got if r.match_id) == [("v", "w"), ("w", "v")]
+
+
+def test_lm_tells_bigrams_seen_once_from_unseen_ones(spark, sf):
+    reference = spark.createDataFrame([(1, "one two three four five")], "doc_id long, text string")
+    docs = spark.createDataFrame([(1, "one two"), (2, "one four")], "doc_id long, text string")
+    got = {r.doc_id: r.mean_log_prob for r in LM.score(docs, reference=reference).collect()}
+    assert got[1] > got[2]
+    docs = docs_of(spark, sf)
+    want = {r.doc_id: r.mean_log_prob for r in LM.score(docs, min_bigrams=1).collect()}
+    assert {r.doc_id: r.mean_log_prob for r in R.op4_lm_scores(spark, sf).collect()} == want
+    assert {r.doc_id: r.mean_log_prob for r in LM.score(docs, min_bigrams=2).collect()} != want
