@@ -9,12 +9,12 @@ the default where a ``reference`` is given; without one the default is 2.
 
 P(w | v) = mix * min(c(vw), c(v)) / c(v) + (1 - mix) * (c(w) + 1) / (tokens + types + 1),
 the first token of a text taking the second term alone. A filter above ``max_filter_bytes`` is not
-built: scores then come from joins with the table of levels, the same model without false positives.
+broadcast: its shards stay in the shared folder, and tasks probe them in groups of ``group_bytes``, many texts at a time. The
+filter, its false positives and the rows of the result are the same.
 
 Tokens are words and single marks of lower-cased text. Defined results: a text without
 token (null, empty, blank) has 0 tokens and null scores; a null ``doc_id`` is
-carried; rows are scored one by one, repeated rows alike (by the join path, rows
-with one ``doc_id`` and text have one row in the result); other columns are not read.
+carried; rows are scored one by one, repeated rows alike; other columns are not read.
 """
 
 from __future__ import annotations
@@ -26,11 +26,13 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import kernel as K
-from .store import SHARD_BITS, ShardedBloom, SizedBloom, cut, new_folder, shard_of, shared_files
+from .store import SHARD_BITS, ShardedBloom, SizedBloom, new_folder, shard_of, shared_files
 
 MAX_LEVEL = 48
 #: Hashes that a task sorts at a time: 64 MB.
 BUFFER = 1 << 23
+#: Tokens that are probed at a time where the filter is read from files.
+WINDOW = 1 << 22
 _TOP = np.uint64(0xFF00000000000000)
 
 
@@ -181,13 +183,40 @@ class BloomLM:
         return log_probs(c_w, np.where(begins, 0.0, np.append(0.0, c_w[:-1])), self.counts(b)[back], begins, self.tokens, self.types, self.mix)
 
 
+@dataclass
+class StoredLM(BloomLM):
+    """The same from the files of the shards: ``counts`` takes sorted hashes, and holds one group of shards at a time."""
+
+    folder: str
+    widths: np.ndarray
+    probes: int
+    group_bytes: int
+
+    def groups(self):
+        lo = 0
+        while lo < len(self.widths):
+            hi = max(lo + 1, lo + int(np.searchsorted(np.cumsum(self.widths[lo:]), self.group_bytes, "right")))
+            yield lo, hi
+            lo = hi
+
+    def counts(self, h: np.ndarray) -> np.ndarray:
+        out = np.zeros(len(h))
+        shard = (h >> np.uint64(64 - SHARD_BITS)).astype(np.int64)
+        for lo, hi in self.groups():
+            a, b = np.searchsorted(shard, [lo, hi])
+            if a < b:
+                bloom = SizedBloom.load(self.folder, self.widths, lo, hi, self.probes)
+                out[a:b] = BloomLM(bloom, self.tokens, self.types, self.mix).counts(h[a:b])
+        return out
+
+
 def log_probs(c_w, c_v, c_vw, begins, tokens: int, types: int, mix: float) -> np.ndarray:
     low = (c_w + 1) / (tokens + types + 1)
     high = np.minimum(c_vw, c_v) / np.maximum(c_v, 1)
     return np.log(np.where(begins, low, mix * high + (1 - mix) * low))
 
 
-def score(docs: DataFrame, *, mix: float = 0.7, min_bigrams: int | None = None, bits_per_item: float = 10, probes: int = 5, max_filter_bytes: int = 256 << 20, reference: DataFrame | None = None) -> DataFrame:
+def score(docs: DataFrame, *, mix: float = 0.7, min_bigrams: int | None = None, bits_per_item: float = 10, probes: int = 5, max_filter_bytes: int = 256 << 20, group_bytes: int = 64 << 20, reference: DataFrame | None = None) -> DataFrame:
     """``doc_id, n_tokens, mean_log_prob, perplexity`` under the model of ``reference`` (``docs`` itself unless given)."""
     import pyarrow as pa
 
@@ -196,64 +225,39 @@ def score(docs: DataFrame, *, mix: float = 0.7, min_bigrams: int | None = None,
     seen = docs if reference is None else reference
     folder = new_folder(docs.sparkSession, "lm")
     widths, tokens, types = build_shards(seen, folder, min_bigrams, bits_per_item, probes)
-    if widths.sum() > max_filter_bytes:
-        return score_by_join(docs, cut(gram_counts(seen, min_bigrams)), tokens, types, mix)
-    bloom = SizedBloom.load(folder, widths, 0, len(widths), probes)
-    shared_files(folder).drop()
-    sent = docs.sparkSession.sparkContext.broadcast(BloomLM(bloom, tokens, types, mix))
+    stored = int(widths.sum()) > max_filter_bytes
+    if stored:
+        lm = StoredLM(None, tokens, types, mix, folder, widths, probes, group_bytes)
+    else:
+        lm = BloomLM(SizedBloom.load(folder, widths, 0, len(widths), probes), tokens, types, mix)
+        shared_files(folder).drop()
+    sent = docs.sparkSession.sparkContext.broadcast(lm)
+
+    def scored(held):
+        p = sent.value.log_probs(*(np.concatenate([x[k] for x in held]) for k in (1, 2, 3)))
+        at = 0
+        for ids, one, _, _, row in held:
+            n = np.bincount(row, minlength=len(ids))
+            s = np.bincount(row, p[at : at + len(one)], len(ids)).astype(np.float64)
+            at += len(one)
+            mean = np.divide(s, n, out=np.zeros_like(s), where=n > 0)
+            none = n == 0
+            yield pa.RecordBatch.from_arrays([ids, pa.array(n), pa.array(np.round(mean, 6), mask=none), pa.array(np.round(np.exp(-mean), 4), mask=none)], ["doc_id", "n_tokens", "mean_log_prob", "perplexity"])
 
     def rate(batches):
-        lm = sent.value
+        held, size = [], 0
         for batch in batches:
             buf, offs, _ = K.string_column(batch.column(1))
-            n, s = np.zeros(batch.num_rows, np.int64), np.zeros(batch.num_rows)
             for lo, hi in K.slices(offs):
                 o = offs[lo : hi + 1]
                 one, two, row, begins = grams(buf[o[0] : o[-1]], o - o[0])
-                if len(one):
-                    n[lo:hi] = np.bincount(row, minlength=hi - lo)
-                    s[lo:hi] = np.bincount(row, lm.log_probs(one, two, begins), hi - lo)
-            mean = np.divide(s, n, out=np.zeros_like(s), where=n > 0)
-            none = n == 0
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n), pa.array(np.round(mean, 6), mask=none), pa.array(np.round(np.exp(-mean), 4), mask=none)], ["doc_id", "n_tokens", "mean_log_prob", "perplexity"])
+                held.append((batch.column(0).slice(lo, hi - lo), one, two, begins, row))
+                size += len(one)
+                if not stored or size > WINDOW:
+                    yield from scored(held)
+                    held, size = [], 0
+        if held:
+            yield from scored(held)
 
     kind = dict(docs.dtypes)["doc_id"]
     return docs.select("doc_id", F.lower("text").alias("text")).mapInArrow(rate, f"doc_id {kind}, n_tokens long, mean_log_prob double, perplexity double")
-
-
-def score_by_join(docs: DataFrame, counts: DataFrame, tokens: int, types: int, mix: float) -> DataFrame:
-    """The same scores, with the levels looked up by shuffled joins: for a model beyond the broadcast limit."""
-    import pyarrow as pa
-
-    kind = dict(docs.dtypes)["doc_id"]
-
-    def emit(batches):
-        for batch in batches:
-            buf, offs, _ = K.string_column(batch.column(1))
-            for lo, hi in K.slices(offs):
-                o = offs[lo : hi + 1]
-                one, two, row, begins = grams(buf[o[0] : o[-1]], o - o[0])
-                ids = pa.array(row + lo)
-                before = np.append(np.zeros(1, np.uint64), one[:-1]) if len(one) else one
-                null = pa.array(begins)
-                import pyarrow.compute as pc
-
-                hide = lambda x: pc.if_else(null, pa.scalar(None, pa.int64()), pa.array(x.view(np.int64)))
-                yield pa.RecordBatch.from_arrays([batch.column(0).take(ids), batch.column(2).take(ids), pa.array(one.view(np.int64)), hide(before), hide(two)], ["doc_id", "text_key", "w", "v", "vw"])
-
-    keyed = docs.select("doc_id", F.lower("text").alias("text"), F.xxhash64("text").alias("text_key"))
-    seen = keyed.dropDuplicates(["doc_id", "text_key"]).mapInArrow(emit, f"doc_id {kind}, text_key long, w long, v long, vw long")
-    times = seen.groupBy("doc_id", "text_key", "w", "v", "vw").agg(F.count("*").alias("times"))
-    k = F.floor(F.log2("n") + 1e-9)
-    table = counts.select("h", ((F.pow(F.lit(2.0), k) + F.pow(F.lit(2.0), k + 1) - 1) / 2).alias("c"))
-    for name in ("w", "v", "vw"):
-        times = times.join(table.select(F.col("h").alias(name), F.col("c").alias(f"c_{name}")), name, "left")
-    c = {name: F.coalesce(f"c_{name}", F.lit(0.0)) for name in ("w", "v", "vw")}
-    low = (c["w"] + 1) / (tokens + types + 1)
-    high = F.least(c["vw"], c["v"]) / F.greatest(c["v"], F.lit(1.0))
-    log_p = F.log(F.when(F.col("v").isNull(), low).otherwise(mix * high + (1 - mix) * low))
-    scored = times.groupBy("doc_id", "text_key").agg(F.sum("times").alias("n_tokens"), F.sum(log_p * F.col("times")).alias("s"))
-    all_rows = keyed.select("doc_id", "text_key").distinct()
-    same = all_rows["doc_id"].eqNullSafe(scored["doc_id"]) & all_rows["text_key"].eqNullSafe(scored["text_key"])
-    out = all_rows.join(scored, same, "left").select(all_rows["doc_id"], F.coalesce("n_tokens", F.lit(0)).alias("n_tokens"), F.round(F.col("s") / F.col("n_tokens"), 6).alias("mean_log_prob"))
-    return out.withColumn("perplexity", F.round(F.exp(-F.col("mean_log_prob")), 4))

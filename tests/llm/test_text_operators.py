@@ -288,3 +288,11 @@ def test_lm_tells_bigrams_seen_once_from_unseen_ones(spark, sf):
     want = {r.doc_id: r.mean_log_prob for r in LM.score(docs, min_bigrams=1).collect()}
     assert {r.doc_id: r.mean_log_prob for r in R.op4_lm_scores(spark, sf).collect()} == want
     assert {r.doc_id: r.mean_log_prob for r in LM.score(docs, min_bigrams=2).collect()} != want
+
+
+def test_lm_is_one_model_at_every_size(spark, sf):
+    rows = lambda df: sorted(map(tuple, df.collect()), key=repr)
+    for docs in (odd(spark), empty(spark), docs_of(spark, sf)):
+        whole = rows(LM.score(docs, bits_per_item=3))  # few bits: many false positives
+        assert rows(LM.score(docs, bits_per_item=3, max_filter_bytes=0, group_bytes=1 << 14)) == whole
+        assert len(whole) == docs.count()
