@@ -46,7 +46,7 @@ def dictionary_workload(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, Da
     """The 137 dictionaries and their exact answers, made once a session."""
     grams = spaced(spark, sf_dir)
     entries = store.once(spark, ("w2", sf_dir), lambda: dictionary_keys(workloads.dictionaries(grams)))  # at most 1.1 million rows at any corpus size
-    actual = store.once(spark, ("w2 truth", sf_dir), lambda: truth.dict_truth(grams, entries))
+    actual = store.once(spark, ("w2 truth", sf_dir), lambda: truth.dict_truth(grams, entries, tables.corpus(spark, sf_dir)))
     return entries, actual
 
 

@@ -15,26 +15,37 @@ def dictionary_keys(entries: DataFrame) -> DataFrame:
     return entries.select("dict_id", "entry", X.spaced_key("entry").alias("gram")).where("gram <> ''").dropDuplicates(["dict_id", "gram"])
 
 
-def occurrences(docs: DataFrame, n_max: int = 3) -> DataFrame:
-    """``doc_id, n, tok_start, gram``: every n-gram with the index of its first token."""
+#: The orders that the gram table holds.
+TABLE_ORDER = 3
+
+
+def order_of(gram):
+    """Tokens of a gram key."""
+    return F.size(F.split(gram, " "))
+
+
+def occurrences(docs: DataFrame, n_max: int = TABLE_ORDER, orders: list[int] | None = None) -> DataFrame:
+    """``doc_id, n, tok_start, gram``: every n-gram with the index of its first token, of the given orders or of all up to ``n_max``."""
     tokens = docs.select("doc_id", X.tokenize("text").alias("t"))
 
     def placed(n: int):
         return F.transform(X.ngram_array(F.col("t"), n), lambda g, i: F.struct(F.lit(n).alias("n"), i.alias("tok_start"), g.alias("gram")))
 
-    lists = [placed(n) for n in range(1, n_max + 1)]
+    lists = [placed(n) for n in (range(1, n_max + 1) if orders is None else orders)]
     return tokens.select("doc_id", F.explode(F.flatten(F.array(*lists))).alias("g")).select("doc_id", "g.n", "g.tok_start", "g.gram")
 
 
-def extract_dict(docs: DataFrame, entries: DataFrame, *, n_max: int = 3, broadcast_rows: int = 1_000_000) -> DataFrame:
+def extract_dict(docs: DataFrame, entries: DataFrame, *, n_max: int | None = None, broadcast_rows: int = 1_000_000) -> DataFrame:
     """Spans ``doc_id, tok_start, tok_end, surface, extractor`` of dictionary matches (token ends exclusive).
 
+    Entries of every length are looked for, or of ``n_max`` tokens at most where it is given.
     The dictionary is broadcast while it has at most ``broadcast_rows`` entries; beyond, the join is shuffled.
     """
     keys = dictionary_keys(entries).select(F.col("dict_id").alias("extractor"), "gram")
+    orders = [r.n for r in keys.select(order_of("gram").alias("n")).distinct().orderBy("n").collect() if n_max is None or r.n <= n_max]
     if keys.limit(broadcast_rows + 1).count() <= broadcast_rows:
         keys = F.broadcast(keys)
-    hits = occurrences(docs, n_max).join(keys, "gram")
+    hits = occurrences(docs, orders=orders or [1]).join(keys, "gram")
     return hits.select("doc_id", "tok_start", (F.col("tok_start") + F.col("n")).alias("tok_end"), F.col("gram").alias("surface"), "extractor")
 
 
@@ -61,6 +72,6 @@ def contained(inner: DataFrame, outer: DataFrame) -> DataFrame:
     return inner.join(o, (F.col("doc_id") == F.col("o_doc")) & (F.col("o_start") <= F.col("tok_start")) & (F.col("tok_end") <= F.col("o_end")), "left_semi")
 
 
-def documents_with(docs: DataFrame, entries: DataFrame, *, n_max: int = 3) -> DataFrame:
+def documents_with(docs: DataFrame, entries: DataFrame, *, n_max: int | None = None) -> DataFrame:
     """The contains predicate as a semi join: documents that hold any entry."""
     return docs.join(extract_dict(docs.select("doc_id", "text"), entries, n_max=n_max).select("doc_id").distinct(), "doc_id", "left_semi")

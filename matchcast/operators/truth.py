@@ -8,14 +8,21 @@ from pyspark.sql import functions as F
 from . import extract
 
 
-def dict_truth(grams: DataFrame, entries: DataFrame) -> DataFrame:
-    """``dict_id, actual``: occurrences of all distinct entries, from the gram table."""
+def dict_truth(grams: DataFrame, entries: DataFrame, docs: DataFrame | None = None) -> DataFrame:
+    """``dict_id, actual``: occurrences of all distinct entries, from the gram table; of entries longer than its grams, from ``docs``."""
     keys = extract.dictionary_keys(entries)
-    hits = keys.join(grams.select("gram", "cnt"), "gram", "left")
+    counts = grams.select("gram", "cnt")
+    long = keys.where(extract.order_of("gram") > extract.TABLE_ORDER).select(F.lit("").alias("dict_id"), "gram").distinct()
+    if long.limit(1).count():
+        if docs is None:
+            raise ValueError("entries longer than the grams of the table are counted from the documents")
+        found = extract.extract_dict(docs, long.withColumn("entry", F.col("gram")))
+        counts = counts.unionByName(found.groupBy(F.col("surface").alias("gram")).agg(F.count("*").alias("cnt")))
+    hits = keys.join(counts, "gram", "left")
     return hits.groupBy("dict_id").agg(F.sum(F.coalesce("cnt", F.lit(0))).alias("actual"))
 
 
-def dict_selectivity(docs: DataFrame, entries: DataFrame, n_max: int = 3) -> DataFrame:
+def dict_selectivity(docs: DataFrame, entries: DataFrame, n_max: int | None = None) -> DataFrame:
     """``dict_id, total, per_doc, doc_freq`` by running the extractor."""
     m = docs.agg(F.count("*").alias("m"))
     per = extract.extract_dict(docs, entries, n_max=n_max).groupBy("extractor", "doc_id").agg(F.count("*").alias("k"))

@@ -122,7 +122,7 @@ def good_document_grams(spark, sf_dir):
 
 @query("dict_truth", f"WITH {SQL_GRAMS}, {_NAMED} SELECT dict_id, CAST(sum(coalesce(cnt, 0)) AS BIGINT) AS actual FROM keys LEFT JOIN grams USING (gram) GROUP BY dict_id")
 def dict_truth(spark, sf_dir):
-    return truth.dict_truth(X.spaced(spark, sf_dir), workloads.named_dictionaries(spark, sf_dir))
+    return truth.dict_truth(X.spaced(spark, sf_dir), workloads.named_dictionaries(spark, sf_dir), docs(spark, sf_dir))
 
 
 @query("dict_selectivity", f"WITH {SQL_GRAMS}, {_NAMED} SELECT dict_id, count(*) AS total, round(count(*) / (SELECT count(*) FROM documents), 6) AS per_doc, count(DISTINCT doc_id) AS doc_freq FROM occ JOIN keys USING (gram) GROUP BY dict_id")
@@ -395,7 +395,7 @@ query("grade_report")(X.decomposition)
 @query("dict_error_rates", f"WITH {_HEAVY}, {_NAMED}{_BACKED}, est AS (SELECT dict_id, sum(coalesce(CAST(cnt AS DOUBLE), b, avg_out)) AS est FROM keys LEFT JOIN heavy USING (gram) LEFT JOIN backed USING (gram), head GROUP BY dict_id), act AS (SELECT dict_id, sum(coalesce(cnt, 0)) AS actual FROM keys LEFT JOIN grams USING (gram) GROUP BY dict_id) SELECT dict_id, CAST(actual AS BIGINT) AS actual, round(CASE WHEN actual > 0 THEN abs(est - actual) / actual END, 6) AS error FROM est JOIN act USING (dict_id)")
 def dict_error_rates(spark, sf_dir):
     named = workloads.named_dictionaries(spark, sf_dir)
-    errors = metrics.error_rate(heavy(spark, sf_dir).est_dictionary(named), truth.dict_truth(X.spaced(spark, sf_dir), named))
+    errors = metrics.error_rate(heavy(spark, sf_dir).est_dictionary(named), truth.dict_truth(X.spaced(spark, sf_dir), named, docs(spark, sf_dir)))
     return errors.select("dict_id", "actual", F.round("error", 6).alias("error"))
 
 

@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions import bloom
-from ..operators.extract import dictionary_keys
+from ..operators.extract import TABLE_ORDER, dictionary_keys, order_of
 from ..operators.grams import Histogram
 from ..sources import store
 from . import allocate
@@ -40,6 +40,13 @@ def pack(words: DataFrame, n: list[int], m: list[int], h: list[int]) -> DataFram
     return frame.join(F.broadcast(rows), "plane").withColumn("fill", ones / F.col("m"))
 
 
+def contained(gram):
+    """What stands for a gram in the planes: itself, or all grams of the longest order within it."""
+    parts = F.split(gram, " ")
+    cut_out = F.transform(F.sequence(F.lit(1), F.greatest(F.size(parts) - (TABLE_ORDER - 1), F.lit(1))), lambda i: F.array_join(F.slice(parts, i, TABLE_ORDER), " "))
+    return F.when(order_of(gram) <= TABLE_ORDER, F.array(gram)).otherwise(F.array_distinct(cut_out))
+
+
 @dataclass
 class BitPlanes:
     """``planes``: one row a plane, broadcast at use; its size is the byte budget."""
@@ -67,7 +74,8 @@ class BitPlanes:
         return sum(self.m) // 8
 
     def masks(self, keys: DataFrame) -> DataFrame:
-        """``gram, mask`` for distinct grams: bit i is set where plane i reports a hit.
+        """``gram, mask`` for distinct grams: bit i is set where plane i reports a hit. The mask is the estimate,
+        so a gram longer than those of the table gets the least mask of the grams within it.
 
         The hashes are JVM expressions; the bits are tested on arrays. A join with the planes' rows would copy
         a plane's words for each gram and plane, as higher-order functions are interpreted.
@@ -90,8 +98,9 @@ class BitPlanes:
                     mask |= hit << plane
                 yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(mask)], ["gram", "mask"])
 
-        hashed = keys.select("gram").distinct().select("gram", bloom.probe_hashes(F.col("gram"), width, self.family).alias("hs"))
-        return hashed.mapInArrow(test, "gram string, mask long")
+        parts = keys.select("gram").distinct().select("gram", F.explode(contained(F.col("gram"))).alias("part"))
+        hashed = parts.select("gram", bloom.probe_hashes(F.col("part"), width, self.family).alias("hs"))
+        return hashed.mapInArrow(test, "gram string, mask long").groupBy("gram").agg(F.min("mask").alias("mask"))
 
     def hits(self, keys: DataFrame) -> DataFrame:
         """``keys`` (with ``gram``) times planes: ``plane, hit``."""
@@ -202,9 +211,12 @@ class SingleBloom:
         keys = dictionary_keys(entries).select("dict_id", "gram")
         if self.mode == "membership_avg":
             return self.inner.hits(keys).groupBy("dict_id").agg((F.count_if(F.col("hit")) * F.lit(self.mean)).alias("est"))
-        tagged = keys.select("dict_id", F.explode(F.sequence(F.lit(0), F.lit(self.digits - 1))).alias("i"), "gram")
-        asked = tagged.select("dict_id", "i", F.concat_ws("\u0000", F.col("i").cast("string"), "gram").alias("gram"))
-        return self.inner.hits(asked).groupBy("dict_id").agg(F.sum(F.when(F.col("hit"), F.pow(F.lit(2.0), F.col("i"))).otherwise(0.0)).alias("est"))
+        parts = keys.withColumn("part", F.explode(contained(F.col("gram"))))
+        tagged = parts.select("dict_id", F.col("gram").alias("entry"), "part", F.explode(F.sequence(F.lit(0), F.lit(self.digits - 1))).alias("i"))
+        asked = tagged.withColumn("gram", F.concat_ws("\u0000", F.col("i").cast("string"), "part"))
+        weight = F.when(F.col("hit"), F.pow(F.lit(2.0), F.col("i"))).otherwise(0.0)
+        each = self.inner.hits(asked).groupBy("dict_id", "entry", "part").agg(F.sum(weight).alias("est"))
+        return each.groupBy("dict_id", "entry").agg(F.min("est").alias("est")).groupBy("dict_id").agg(F.sum("est").alias("est"))
 
 
 def error_model(count: int, rates: list[float]) -> tuple[float, float]:

@@ -108,3 +108,23 @@ def test_save_and_load(spark, tmp_path):
     planes = B.trimmed(g, 2000)
     planes.save(str(tmp_path / "p"))
     assert B.BitPlanes.load(spark, str(tmp_path / "p")).est_dictionary(e).first().est == planes.est_dictionary(e).first().est
+
+
+def test_entries_longer_than_the_table_are_counted(spark):
+    from matchcast.operators import extract, grams as G, truth
+
+    docs = spark.createDataFrame([(1, "a b c d e x a b c d e"), (2, "a b c d"), (3, "b c d e f")], "doc_id long, text string")
+    e = spark.createDataFrame([("long", "a b c d e"), ("long", "c d e f g"), ("short", "c d")], "dict_id string, entry string")
+    g = G.gram_counts(docs)
+    want = {"long": 2, "short": 4}
+    assert {r.dict_id: r.actual for r in truth.dict_truth(g, e, docs).collect()} == want
+    with pytest.raises(ValueError):
+        truth.dict_truth(g, e)
+    assert {r.dict_id: r.total for r in truth.dict_selectivity(docs, e).collect()} == want
+    assert [(r.doc_id, r.tok_start, r.tok_end) for r in extract.extract_dict(docs, e).where("extractor = 'long'").orderBy("tok_start").collect()] == [(1, 0, 5), (1, 6, 11)]
+    assert [r.doc_id for r in extract.documents_with(docs, e.where("dict_id = 'long'")).collect()] == [1]
+    # the least contained 3-gram: "a b c" 3, "b c d" 4, "c d e" 3, and none of "e f g"
+    planes = B.BitPlanes.build(g, 20_000)
+    assert {r.gram: r.est for r in planes.est_ngrams(extract.dictionary_keys(e)).collect()} == {"a b c d e": 3.0, "c d e f g": 0.0, "c d": 4.0}
+    for syn in (planes, B.SingleBloom.build(g, 20_000, "tagged_bits")):
+        assert {r.dict_id: round(r.est) for r in syn.est_dictionary(e).collect()} == {"long": 3, "short": 4}
