@@ -55,11 +55,12 @@ def _scored(estimate: DataFrame, actual: DataFrame, key: str = "dict_id", **tags
     return metrics.average_error(errors.withColumns({k: F.lit(v) for k, v in tags.items()}), *tags)
 
 
-#: Budgets in bytes of the published curves; the registered queries take some of them.
+#: Budgets in bytes of the published curves, and shares of all grams as entries.
 BUDGETS = (10_000, 20_000, 50_000, 100_000, 200_000, 500_000, 1_000_000)
+SHARES = tuple(k / 14 for k in range(1, 8))
 
 
-def dictionary_errors(spark: SparkSession, sf_dir: str, budgets=(50_000, 500_000)) -> DataFrame:
+def dictionary_errors(spark: SparkSession, sf_dir: str, budgets=BUDGETS) -> DataFrame:
     """Heavy n-grams, bit planes and trimmed bit planes over budgets."""
     grams, hist = spaced(spark, sf_dir), G.Histogram.of(spaced(spark, sf_dir))
     entries, actual = dictionary_workload(spark, sf_dir)
@@ -71,21 +72,22 @@ def dictionary_errors(spark: SparkSession, sf_dir: str, budgets=(50_000, 500_000
     return _report(spark, out)
 
 
-def bloom_variants(spark: SparkSession, sf_dir: str, budgets=(200_000,)) -> DataFrame:
+def bloom_variants(spark: SparkSession, sf_dir: str, budgets=(*BUDGETS, 5_000_000)) -> DataFrame:
     """The six Bloom variants over budgets."""
     grams, hist = spaced(spark, sf_dir), G.Histogram.of(spaced(spark, sf_dir))
     entries, actual = dictionary_workload(spark, sf_dir)
     return _report(spark, (_scored(bitplanes.variant_estimate(grams, entries, b, v, hist), actual, synopsis=v, budget=b) for b in budgets for v in bitplanes.VARIANTS))
 
 
-def missing_estimators(spark: SparkSession, sf_dir: str, budgets=(100_000,)) -> DataFrame:
-    """The four answers for grams that are not stored."""
+def missing_estimators(spark: SparkSession, sf_dir: str, budgets=BUDGETS) -> DataFrame:
+    """The four answers for grams that are not stored, on the dictionaries and on single grams."""
     grams = spaced(spark, sf_dir)
-    entries, actual = dictionary_workload(spark, sf_dir)
+    single = store.cut(workloads.ranked_grams(grams, 100).select(F.format_string("g%03d", "r").alias("dict_id"), F.col("gram").alias("entry"), "gram"))
+    work = {"dictionaries": dictionary_workload(spark, sf_dir), "grams": (single, store.cut(truth.dict_truth(grams, single)))}
     out = []
     for b in budgets:
         heavy = HeavyNgrams.build(grams, budget_bytes=b)
-        out += [_scored(heavy.est_dictionary(entries, m), actual, synopsis=m, budget=b) for m in MISSING]
+        out += [_scored(heavy.est_dictionary(entries, m), actual, workload=w, synopsis=m, budget=b) for w, (entries, actual) in work.items() for m in MISSING]
     return _report(spark, out)
 
 
@@ -111,7 +113,7 @@ def decomposition(spark: SparkSession, sf_dir: str) -> DataFrame:
     return metrics.average_error(errors, "grade")
 
 
-def regex_errors(spark: SparkSession, sf_dir: str, shares=(1 / 14,)) -> DataFrame:
+def regex_errors(spark: SparkSession, sf_dir: str, shares=SHARES) -> DataFrame:
     """Shapes, heavy n-grams and two document samples over entry budgets, on the regexes of grades G1 to G3."""
     work = workloads.regex_workload("G1 G2 G3")
     grams, docs = surface(spark, sf_dir), tables.corpus(spark, sf_dir)
@@ -174,7 +176,7 @@ def sensitivity(spark: SparkSession, sf_dir: str, budget: int = 50_000) -> DataF
 def shape_weight(spark: SparkSession, sf_dir: str, weights=(0.0001, 0.001, 0.01, 0.1)) -> DataFrame:
     """How d moves the size and the error of shapes when no budget stops the merging."""
     work = workloads.regex_workload("G1 G2")
-    grams = surface(spark, sf_dir).where("n = 1")
+    grams = surface(spark, sf_dir)
     actual = store.cut(truth.regex_bounded(grams, work))
     out = []
     for d in weights:

@@ -95,3 +95,14 @@ def test_deferred_predicate_stays_above_the_scan(spark, sf):
     def on_join(plan):
         return any("Join Inner" in line and "er" in line and "CASE" in line for line in plan.splitlines())
     assert on_join(plans["defer"]) and not on_join(plans["push"])
+
+
+def test_registered_experiments_take_whole_curves(spark, sf):
+    import inspect
+
+    default = lambda f, name: inspect.signature(f).parameters[name].default
+    assert default(X.dictionary_errors, "budgets") == X.BUDGETS == default(X.missing_estimators, "budgets")
+    assert default(X.bloom_variants, "budgets") == (*X.BUDGETS, 5_000_000)
+    assert default(X.regex_errors, "shares")[0] == 1 / 14 and default(X.regex_errors, "shares")[-1] == 1 / 2
+    got = X.missing_estimators(spark, sf, budgets=(20_000,)).collect()
+    assert {r.workload for r in got} == {"dictionaries", "grams"} and len(got) == 2 * len(X.MISSING)
