@@ -86,6 +86,17 @@ class Lattice:
             out.append(self.parent[out[-1]])
         return out
 
+    def height(self, symbol: str) -> int:
+        """0 for a plain character, else one more than the highest symbol below."""
+        return max((self.height(c) + 1 for c, p in self.parent.items() if p == symbol), default=0)
+
+    def capped_chain(self, char: str, steps: int) -> list[str]:
+        """The character and all above it, up to the first symbol of that height. What stands as high already stays."""
+        out = [char]
+        while out[-1] in self.parent and self.height(out[-1]) < steps:
+            out.append(self.parent[out[-1]])
+        return out
+
     def roll(self, pattern: str, position: int) -> str:
         """One position replaced by its parent; the pattern itself where there is none."""
         c = pattern[position]
@@ -101,9 +112,10 @@ class Lattice:
         return len(upper) == len(lower) and all(u in self.chain(c) for u, c in zip(upper, lower))
 
     def shape(self, text: Column, steps: int) -> Column:
-        """All positions rolled up by ``steps`` levels; one translate(), in generated code."""
-        chars = [c for c in self.parent if self.level(c, steps) != c]
-        return F.translate(text, "".join(chars), "".join(self.level(c, steps) for c in chars))
+        """All positions rolled up to symbols of height ``steps``; one translate(), in generated code."""
+        tops = {c: self.capped_chain(c, steps)[-1] for c in self.parent}
+        chars = [c for c, top in tops.items() if top != c]
+        return F.translate(text, "".join(chars), "".join(tops[c] for c in chars))
 
 
 def shape2(text: Column) -> Column:
