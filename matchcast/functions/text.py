@@ -57,6 +57,7 @@ class Lattice:
 
     def __init__(self, parent: dict[str, str]):
         self.parent = parent
+        self.kept: dict = {}  # what has been worked out for a height
 
     @classmethod
     def ascii(cls) -> "Lattice":
@@ -97,6 +98,12 @@ class Lattice:
             out.append(self.parent[out[-1]])
         return out
 
+    def chains(self, steps: int) -> dict[str, list[str]]:
+        """``capped_chain`` of every character that has a place in the lattice."""
+        if ("chains", steps) not in self.kept:
+            self.kept["chains", steps] = {c: self.capped_chain(c, steps) for c in {*self.parent, *self.symbols}}
+        return self.kept["chains", steps]
+
     def roll(self, pattern: str, position: int) -> str:
         """One position replaced by its parent; the pattern itself where there is none."""
         c = pattern[position]
