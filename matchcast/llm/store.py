@@ -84,8 +84,8 @@ def first_by_hash(rows: DataFrame, key: str, size: int, seed: int, about: int) -
 SHARD_BITS = 8
 
 
-def shard_of(column: str):
-    return F.shiftrightunsigned(F.col(column), 64 - SHARD_BITS).cast("int")
+def shard_of(column: str, bits: int = SHARD_BITS):
+    return F.shiftrightunsigned(F.col(column), 64 - bits).cast("int")
 
 
 class ShardedBloom:
@@ -158,20 +158,20 @@ class ShardedBloom:
 class SizedBloom:
     """Shards ``first`` and on of a filter whose shards differ in size; ``widths`` are their bytes, 0 for one without rows."""
 
-    def __init__(self, flat: np.ndarray, widths: np.ndarray, first: int, probes: int):
-        self.flat, self.first, self.probes = np.append(flat, np.uint8(0)), first, probes
+    def __init__(self, flat: np.ndarray, widths: np.ndarray, first: int, probes: int, bits: int = SHARD_BITS):
+        self.flat, self.first, self.probes, self.bits = np.append(flat, np.uint8(0)), first, probes, bits
         self.base = np.cumsum(widths) - widths
         self.m = np.maximum(widths * 8, 1).astype(np.uint64)
 
     @classmethod
-    def load(cls, folder: str, widths: np.ndarray, first: int, end: int, probes: int) -> "SizedBloom":
+    def load(cls, folder: str, widths: np.ndarray, first: int, end: int, probes: int, bits: int = SHARD_BITS) -> "SizedBloom":
         files = shared_files(folder)
         parts = [np.frombuffer(files.read(str(k)), np.uint8) for k in range(first, end) if widths[k]]
-        return cls(np.concatenate([np.zeros(0, np.uint8), *parts]), widths[first:end], first, probes)
+        return cls(np.concatenate([np.zeros(0, np.uint8), *parts]), widths[first:end], first, probes, bits)
 
     def probe(self, h: np.ndarray) -> np.ndarray:
         out = np.zeros(len(h), bool)
-        shard = (h >> np.uint64(64 - SHARD_BITS)).astype(np.int64) - self.first
+        shard = (h >> np.uint64(64 - self.bits)).astype(np.int64) - self.first
         live = np.flatnonzero(self.m[shard] > 1)
         for j in range(self.probes):
             at = ShardedBloom.positions(h[live], j, self.m[shard[live]])

@@ -159,12 +159,12 @@ def test_lm_counts_never_fall_short(spark, sf):
     items = sum(int(LM.level(np.array([r.n]))[0]) for r in counts.collect())
     bloom = LM.ShardedBloom.build(counts, items, expand=LM.expand_levels, probes=5)
     rows = counts.limit(3000).collect()
-    lm = LM.BloomLM(bloom, 1, 1, 0.7)
-    got = lm.counts(np.array([r.h for r in rows]).view(np.uint64))
+    lm = LM.Filter("", 8, np.zeros((2, 256), np.int64), 1, 1, 5)
+    got = LM.level_mean(lm.levels(bloom, np.array([r.h for r in rows]).view(np.uint64)))
     least = LM.level_mean(LM.level(np.array([r.n for r in rows])))
     assert (got >= least).all() and (got == least).mean() > 0.97
     absent = K.mix64(np.arange(5000, dtype=np.uint64))
-    assert (lm.counts(absent) == 0).mean() > 0.97
+    assert (lm.levels(bloom, absent) == 0).mean() > 0.97
 
 
 def test_lm_scores_by_brute_force(spark):
@@ -174,7 +174,7 @@ def test_lm_scores_by_brute_force(spark):
     one, two = Counter(w for t in tokens for w in t), Counter(p for t in tokens for p in zip(t, t[1:]))
     q = lambda c: 0 if c == 0 else (2 ** (c.bit_length() - 1) + 2 ** c.bit_length() - 1) / 2
     total = sum(one.values()) + len(one) + 1
-    def score(t):
+    def score(t, least):
         out = 0.0
         for i, w in enumerate(t):
             low = (q(one[w]) + 1) / total
@@ -182,13 +182,14 @@ def test_lm_scores_by_brute_force(spark):
                 out += math.log(low)
             else:
                 c = two[t[i - 1], w]
-                out += math.log(0.7 * min(q(c) if c >= 2 else 0, q(one[t[i - 1]])) / max(1, q(one[t[i - 1]])) + 0.3 * low)
+                out += math.log(0.7 * min(q(c) if c >= least else 0, q(one[t[i - 1]])) / max(1, q(one[t[i - 1]])) + 0.3 * low)
         return out / len(t)
-    for limit in (256 << 20, 0):
-        got = {r.doc_id: r for r in LM.score(docs, max_filter_bytes=limit, bits_per_item=64).collect()}
+    # broadcast; bigrams at their shards; unigrams read from files as well
+    for limit, least in ((256 << 20, 1), (256 << 20, 2), (400, 1), (0, 1), (0, 2)):
+        got = {r.doc_id: r for r in LM.score(docs, max_filter_bytes=limit, bits_per_item=64, min_bigrams=least).collect()}
         assert got[2].n_tokens == 0 and got[2].mean_log_prob is None
         for i in (0, 1, 3):
-            assert got[i].n_tokens == len(tokens[i]) and got[i].mean_log_prob == pytest.approx(score(tokens[i]), abs=2e-6)
+            assert got[i].n_tokens == len(tokens[i]) and got[i].mean_log_prob == pytest.approx(score(tokens[i], least), abs=2e-6)
 
 
 def test_lm_odd_rows(spark):
@@ -292,7 +293,9 @@ def test_lm_tells_bigrams_seen_once_from_unseen_ones(spark, sf):
 
 def test_lm_is_one_model_at_every_size(spark, sf):
     rows = lambda df: sorted(map(tuple, df.collect()), key=repr)
-    for docs in (odd(spark), empty(spark), docs_of(spark, sf)):
+    repeated = spark.createDataFrame([(1, "T t u"), (1, "T t u"), (2, "u t"), (3, None), (3, None)], "doc_id long, text string")
+    for docs in (odd(spark), empty(spark), repeated, docs_of(spark, sf)):
         whole = rows(LM.score(docs, bits_per_item=3))  # few bits: many false positives
-        assert rows(LM.score(docs, bits_per_item=3, max_filter_bytes=0, group_bytes=1 << 14)) == whole
+        for limit in (0, 60_000):  # unigrams read from files, unigrams broadcast
+            assert rows(LM.score(docs, bits_per_item=3, max_filter_bytes=limit, group_bytes=1 << 14)) == whole
         assert len(whole) == docs.count()
