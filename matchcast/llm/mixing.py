@@ -75,10 +75,8 @@ def document_tokens(docs: DataFrame) -> DataFrame:
     return rows.groupBy("doc_id").agg(F.min("source").alias("source"), F.max("n_tokens").alias("n_tokens"))
 
 
-def plan(measured: DataFrame, budget_tokens: int | None, target_entropy: float | None, max_repeats: float | None, max_sources: int) -> MixPlan:
-    shares = measured.groupBy("source").agg(F.sum("n_tokens").alias("n")).limit(max_sources + 1).collect()
-    if len(shares) > max_sources:
-        raise ValueError(f"more than {max_sources} sources: group them first")
+def plan(measured: DataFrame, budget_tokens: int | None, target_entropy: float | None, max_repeats: float | None) -> MixPlan:
+    shares = measured.groupBy("source").agg(F.sum("n_tokens").alias("n")).collect()
     shares.sort(key=lambda r: (r.source is not None, r.source))
     tokens = [r.n for r in shares]
     if not tokens:
@@ -90,14 +88,16 @@ def plan(measured: DataFrame, budget_tokens: int | None, target_entropy: float |
     return MixPlan(t, [(r.source, r.n, q, math.floor(q * budget)) for r, q in zip(shares, weights(tokens, t))])
 
 
-def mix(docs: DataFrame, *, budget_tokens: int | None = None, target_entropy: float | None = 0.9, max_repeats: float | None = 4.0, block_tokens: int = 1 << 16, seed: int = 1, max_sources: int = 100_000) -> DataFrame:
+def mix(docs: DataFrame, *, budget_tokens: int | None = None, target_entropy: float | None = 0.9, max_repeats: float | None = 4.0, block_tokens: int = 1 << 16, seed: int = 1, broadcast_sources: int = 100_000) -> DataFrame:
     """``doc_id, source, n_tokens, epoch, block, turn``: one row for each time a document is drawn; ``turn`` is its block's place in the epoch."""
     spark = docs.sparkSession
     measured = cut(document_tokens(docs))
-    made = plan(measured, budget_tokens, target_entropy, max_repeats, max_sources)
+    made = plan(measured, budget_tokens, target_entropy, max_repeats)
     kind = dict(docs.dtypes)["source"]
     per_source = [(s, int(n), int(quota // n), int(quota % n), max(1, math.ceil(n / block_tokens))) for s, n, _, quota in made.rows]
-    targets = F.broadcast(spark.createDataFrame(per_source, f"t_source {kind}, t_tokens long, full_epochs long, rest long, n_blocks long"))
+    targets = spark.createDataFrame(per_source, f"t_source {kind}, t_tokens long, full_epochs long, rest long, n_blocks long")
+    if len(per_source) <= broadcast_sources:
+        targets = F.broadcast(targets)  # beyond that many the join is shuffled
     h = F.xxhash64(F.lit(seed), "doc_id")
     placed = measured.join(targets, F.col("source").eqNullSafe(F.col("t_source"))).drop("t_source", "t_tokens")
     placed = placed.withColumn("block", F.pmod(h, F.col("n_blocks"))).withColumn("h", F.xxhash64(F.lit(seed + 1), "doc_id"))

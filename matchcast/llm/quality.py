@@ -26,7 +26,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from . import kernel as K
-from .store import first_by_hash
+from .store import by_place, first_by_hash
 
 BUCKET_BITS = 18
 
@@ -149,6 +149,7 @@ def keep_good(docs: DataFrame, model: QualityModel) -> DataFrame:
 
     sent = docs.sparkSession.sparkContext.broadcast(model)
     at = docs.columns.index("text")
+    docs, names, _ = by_place(docs)
 
     def select(batches):
         m = sent.value
@@ -156,4 +157,4 @@ def keep_good(docs: DataFrame, model: QualityModel) -> DataFrame:
             buf, offs, _ = K.string_column(batch.column(at))
             yield batch.filter(pa.array(m.score_rows(buf, offs) >= m.threshold))
 
-    return docs.mapInArrow(select, T.StructType([T.StructField(f.name, f.dataType, True) for f in docs.schema]))
+    return docs.mapInArrow(select, T.StructType([T.StructField(f.name, f.dataType, True) for f in docs.schema])).toDF(*names)

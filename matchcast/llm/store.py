@@ -33,6 +33,15 @@ def cut(df: DataFrame) -> DataFrame:
     return df.checkpoint(eager=True)
 
 
+def by_place(docs: DataFrame) -> tuple[DataFrame, list[str], dict[str, str]]:
+    """``docs`` with columns named ``c0, c1, ...``, the old names to give back, and the new name of each old one.
+
+    Names with dots or marks and names that an operator uses itself then do no harm."""
+    names = docs.columns
+    new = [f"c{k}" for k in range(len(names))]
+    return docs.toDF(*new), names, dict(zip(reversed(names), reversed(new)))
+
+
 def new_folder(spark, name: str) -> str:
     return f"{shared_folder(spark)}/{name}-{uuid.uuid4().hex}"
 

@@ -35,7 +35,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from . import kernel as K
-from .store import ShardedBloom, cut
+from .store import ShardedBloom, by_place, cut
 
 LENGTH, PERIOD = 50, 31
 COVER = (1, 5, 11, 24, 25, 27)
@@ -229,12 +229,13 @@ def remove_repeats(docs: DataFrame, **options) -> DataFrame:
     """``docs`` with the repeats cut out of the texts and ``n_chars``, if there, set anew. A text left without a word goes with its row."""
     import pyarrow as pa
 
-    spans = repeats(docs, **options).select(F.col("doc_id").alias("__id"), F.col("text_key").alias("__key"), F.col("spans").alias("__spans"))
-    by_id = spans.groupBy("__id").agg(F.collect_list(F.struct("__key", "__spans")).alias("__versions"))
-    joined = docs.join(by_id, docs["doc_id"] == by_id["__id"], "left").drop("__id")
+    docs, names, new = by_place(docs)
+    found = repeats(docs.select(F.col(new["doc_id"]).alias("doc_id"), F.col(new["text"]).alias("text")), **options)
+    by_id = found.groupBy(F.col("doc_id").alias("id")).agg(F.collect_list(F.struct(F.col("text_key").alias("key"), "spans")).alias("versions"))
+    joined = docs.join(by_id, F.col(new["doc_id"]) == F.col("id"), "left").drop("id")
     columns, width = docs.columns, len(docs.columns)
-    text_at = columns.index("text")
-    count_at = columns.index("n_chars") if "n_chars" in columns else None
+    text_at = names.index("text")
+    count_at = names.index("n_chars") if "n_chars" in names else None
     schema = T.StructType([T.StructField(f.name, f.dataType, True) for f in docs.schema])
 
     def rewrite(batches):
@@ -249,8 +250,8 @@ def remove_repeats(docs: DataFrame, **options) -> DataFrame:
                 fresh, keep = {}, np.ones(batch.num_rows, bool)
                 for i, text, k, v in zip(touched.tolist(), some.to_pylist(), key.tolist(), versions):
                     for one in v:
-                        if text is not None and one["__key"] == k:
-                            fresh[i] = without(text, [(s["start"], s["end"]) for s in one["__spans"]])
+                        if text is not None and one["key"] == k:
+                            fresh[i] = without(text, [(s["start"], s["end"]) for s in one["spans"]])
                             keep[i] = bool(fresh[i].strip(" \t\n\r\x0b\x0c"))
                 texts = arrays[text_at].to_pylist()
                 for i, t in fresh.items():
@@ -265,7 +266,7 @@ def remove_repeats(docs: DataFrame, **options) -> DataFrame:
             else:
                 yield pa.RecordBatch.from_arrays(arrays, columns)
 
-    return joined.mapInArrow(rewrite, schema)
+    return joined.mapInArrow(rewrite, schema).toDF(*names)
 
 
 ORACLE = r"""
