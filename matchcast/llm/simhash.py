@@ -32,10 +32,12 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from . import kernel as K
-from .store import cut
+from .store import by_place, cut
 
 BITS, BYTES, RADIUS = 256, 32, 29
 MINIMUM = BYTES - RADIUS
+#: Bits of a sort key that hold the row; the word's hash keeps the other 40 whatever the number of rows, or equal texts would differ.
+ROW_BITS = 24
 _SEEDS = K.mix64(np.arange(11, 15, dtype=np.uint64))
 POPCOUNT = np.array([bin(i).count("1") for i in range(256)], np.uint8)
 
@@ -47,7 +49,10 @@ def signatures(buf: np.ndarray, offs: np.ndarray) -> tuple[np.ndarray, np.ndarra
     start, end, row = K.tokens(buf, offs, marks=False)
     if len(start) == 0:
         return out, count
-    bits = max(1, (n - 1).bit_length())
+    if n > 1 << ROW_BITS:
+        parts = [signatures(buf[offs[lo] : offs[hi]], offs[lo : hi + 1] - offs[lo]) for lo, hi in ((0, n // 2), (n // 2, n))]
+        return np.concatenate([p[0] for p in parts]), np.concatenate([p[1] for p in parts])
+    bits = ROW_BITS
     with np.errstate(over="ignore"):
         key = (row.astype(np.uint64) << np.uint64(64 - bits)) | (K.token_hash(buf, start, end) >> np.uint64(bits))
     key.sort()
@@ -117,6 +122,11 @@ def _forest(n: int, a: np.ndarray, b: np.ndarray) -> list[int]:
     return kept
 
 
+def _tally(a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    """Shared positional bytes of each pair."""
+    return (a == b).sum(1)
+
+
 def verified_edges(sig: np.ndarray, first: np.ndarray, end: np.ndarray, radius: int = RADIUS) -> tuple[np.ndarray, np.ndarray]:
     """Index pairs within ``radius`` inside the runs [first, end) of ``sig``; a spanning forest for each long run."""
     size = end - first
@@ -126,7 +136,7 @@ def verified_edges(sig: np.ndarray, first: np.ndarray, end: np.ndarray, radius:
         for x in range(length if len(run) else 0):
             for y in range(x + 1, length):
                 a, b = run + x, run + y
-                enough = (sig[a] == sig[b]).sum(1) >= BYTES - radius
+                enough = _tally(sig[a], sig[b]) >= BYTES - radius
                 a, b = a[enough], b[enough]
                 close = POPCOUNT[sig[a] ^ sig[b]].sum(1, dtype=np.int64) <= radius
                 left.append(a[close])
@@ -137,11 +147,13 @@ def verified_edges(sig: np.ndarray, first: np.ndarray, end: np.ndarray, radius:
         got_a, got_b = [], []
         for i in range(0, n, 1024):
             for j in range(i, n, 1024):
-                # the product of signs is 256 - 2 * distance; within the radius the minimum of equal bytes holds by counting
+                # the product of signs is 256 - 2 * distance
                 a, b = np.nonzero(signs[i : i + 1024] @ signs[j : j + 1024].T >= BITS - 2 * radius)
                 a, b = a + i, b + j
                 up = a < b
                 a, b = a[up], b[up]
+                enough = _tally(sig[lo + a], sig[lo + b]) >= BYTES - radius
+                a, b = a[enough], b[enough]
                 if len(a):
                     keep = _forest(n, a, b)
                     got_a.append(a[keep])
@@ -243,14 +255,15 @@ def _holds_map(kind: T.DataType) -> bool:
 
 def deduplicate(docs: DataFrame, **options) -> DataFrame:
     """``docs`` with one document of each group, all columns kept."""
-    groups = near_duplicates(docs, **options)
-    gone = groups.where("not keep").select(F.col("doc_id").alias("__gone"))
-    named = docs.where("doc_id is not null")
-    kept = named.join(gone, named["doc_id"] == F.col("__gone"), "left_anti")
-    others = [c for c in docs.columns if c != "doc_id"]
+    docs, names, new = by_place(docs)
+    name, text = new["doc_id"], new["text"]
+    groups = near_duplicates(docs.select(F.col(name).alias("doc_id"), F.col(text).alias("text")), **options)
+    gone = groups.where("not keep").select(F.col("doc_id").alias("gone"))
+    kept = docs.where(F.col(name).isNotNull()).join(gone, F.col(name) == F.col("gone"), "left_anti")
+    others = [c for c in docs.columns if c != name]
     sortable = [c for c in others if not _holds_map(docs.schema[c].dataType)]
-    rank = F.struct(F.col("text").isNull(), "text", *(c for c in sortable if c != "text"))
+    rank = F.struct(F.col(text).isNull(), text, *(c for c in sortable if c != text))
     row = F.struct(*others)
-    versions = kept.groupBy("doc_id").agg((F.min(F.struct(F.col("text").isNull(), *others)) if sortable == others else F.min_by(row, rank)).alias("__row"))
-    one = versions.select(*(F.col("doc_id") if c == "doc_id" else F.col(f"__row.{c}").alias(c) for c in docs.columns))
-    return one.unionByName(docs.where("doc_id is null"))
+    versions = kept.groupBy(name).agg((F.min(F.struct(F.col(text).isNull(), *others)) if sortable == others else F.min_by(row, rank)).alias("row"))
+    one = versions.select(*(F.col(name) if c == name else F.col(f"row.{c}").alias(c) for c in docs.columns))
+    return one.unionByName(docs.where(F.col(name).isNull())).toDF(*names)

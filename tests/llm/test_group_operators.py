@@ -11,7 +11,9 @@ from pyspark.sql import functions as F
 
 import corpus_pipeline
 from matchcast.llm import chat as C
+from matchcast.llm import decontaminate as D
 from matchcast.llm import mixing as M
+from matchcast.llm import quality as Q
 from matchcast.llm import queries as R
 from matchcast.llm import simhash as S
 from matchcast.llm import substring as B
@@ -51,7 +53,7 @@ def test_signature_by_brute_force():
     buf, offs = np.frombuffer(b"".join(texts), np.uint8), np.cumsum([0, *map(len, texts)])
     sig, count = S.signatures(buf, offs)
     assert count.tolist() == [3, 0, 0, 1]
-    shift = np.uint64(2)  # four rows take two bits
+    shift = np.uint64(S.ROW_BITS)
     for k, t in enumerate(texts):
         total = np.zeros(256)
         for w, n in Counter(t.replace(b"!", b"").split()).items():
@@ -62,6 +64,47 @@ def test_signature_by_brute_force():
         assert (np.unpackbits(sig[k]) == (total > 1e-6)).all()
 
 
+def test_signature_is_that_of_the_text_alone():
+    text = " ".join(words(random.Random(2), 120)).encode()
+    alone = S.signatures(np.frombuffer(text, np.uint8), np.array([0, len(text)]))[0][0]
+    for n in (1, 2, 7, 300):
+        parts = [b"other words %d" % i for i in range(n)] + [text]
+        got = S.signatures(np.frombuffer(b"".join(parts), np.uint8), np.cumsum([0, *map(len, parts)]))[0]
+        assert (got[-1] == alone).all()
+
+
+def test_exact_copies_are_all_found(spark):
+    rng = random.Random(12)
+    rows = [(i, " ".join(words(rng, 80))) for i in range(40)]
+    rows += [(1000 + i, t) for i, t in rows]
+    filler = [(5000 + i, f"short text {i}") for i in range(700)]
+    docs = spark.createDataFrame(rows[:40] + filler + rows[40:], "doc_id long, text string").repartition(7)
+    got = {r.doc_id: r.group_id for r in S.near_duplicates(docs).where("doc_id < 5000").collect()}
+    assert got == {i: i % 1000 for i, _ in rows}
+
+
+ODD_NAMES = ["a.b", "__gone", "__row", "__versions", "__framed_text", "c0", "gone", "id", "versions", "row", "framed", "key"]
+
+
+def test_names_with_dots_and_clashes(spark, sf):
+    """Columns of any name pass through every stage."""
+    rng = random.Random(13)
+    repeat = " ".join(words(rng, 60))
+    texts = [repeat + " " + " ".join(words(rng, 90)) for _ in range(4)] + [" ".join(words(rng, 100))] * 2
+    rows = [(str(i), t, "s", *range(len(ODD_NAMES))) for i, t in enumerate(texts)]
+    docs = spark.createDataFrame(rows, ["doc_id", "text", "source", *(f"n{k}" for k in range(len(ODD_NAMES)))]).toDF("doc_id", "text", "source", *ODD_NAMES)
+    bench = spark.createDataFrame([(1, texts[0])], "item_id long, text string")
+    kept = S.deduplicate(docs)
+    assert kept.columns == docs.columns and sorted(r[0] for r in kept.collect()) == ["0", "1", "2", "3", "4"]
+    cut = B.remove_repeats(docs)
+    assert cut.columns == docs.columns and {r[0]: len(r[1].split()) for r in cut.collect()} == {"0": 150, "1": 90, "2": 90, "3": 90, "4": 100}
+    clean = D.clean(docs, bench)
+    assert clean.columns == docs.columns and {r[0] for r in clean.collect()} == {"4", "5"}  # all others hold the passage
+    model = Q.fit(docs.select("doc_id", "text"), spark.createDataFrame([("0", 1, 0), ("1", 0, 0)], "doc_id string, quality int, toxic int"))
+    assert Q.keep_good(docs, model).columns == docs.columns
+    assert Q.keep_good(docs, model).count() <= 6 and M.mix(docs).count() > 0
+
+
 def test_guarantee_and_recall(spark):
     rng = random.Random(4)
     base = [words(rng, 150) for _ in range(60)]
