@@ -23,12 +23,14 @@ counts once; other columns are not read.
 from __future__ import annotations
 
 from dataclasses import dataclass
+from itertools import groupby
 
 import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import kernel as K
+from .store import by_place
 
 BLOCK = 8
 TABLE_BITS = 20
@@ -77,6 +79,8 @@ def _blocks(buf: np.ndarray) -> np.ndarray:
 @dataclass
 class WuManber:
     strings: list[bytes]
+    short: list[int]  # indices of strings of less than a block, which have no suffix block and are searched one by one
+    long: np.ndarray  # indices of the others
     shortest: int
     shift: np.ndarray
     suffix: np.ndarray  # sorted last blocks
@@ -85,25 +89,41 @@ class WuManber:
 
     @classmethod
     def build(cls, strings: list[bytes]) -> "WuManber":
-        m = min(map(len, strings))
-        if m < BLOCK:
-            raise ValueError(f"test strings need {BLOCK} bytes at least")
+        short = [i for i, t in enumerate(strings) if len(t) < BLOCK]
+        long = np.array([i for i, t in enumerate(strings) if len(t) >= BLOCK], np.int64)
+        body = [strings[i] for i in long]
+        m = min(map(len, body), default=BLOCK)
         far = min(m - BLOCK + 1, 255)
         shift = np.full(1 << TABLE_BITS, far, np.uint8)
-        heads = np.frombuffer(b"".join(s[:m] for s in strings), np.uint8).reshape(-1, m)
+        heads = np.frombuffer(b"".join(s[:m] for s in body), np.uint8).reshape(-1, m)
         for end in range(BLOCK, m + 1):
             block = np.ascontiguousarray(heads[:, end - BLOCK : end]).view("<u8").ravel().astype(np.uint64)
             np.minimum.at(shift, _block_slot(block), min(m - end, 255))
         suffix = np.ascontiguousarray(heads[:, m - BLOCK :]).view("<u8").ravel().astype(np.uint64)
         order = np.argsort(suffix, kind="stable")
         first = np.ascontiguousarray(heads[:, :BLOCK]).view("<u8").ravel().astype(np.uint64)
-        return cls(strings, m, shift, suffix[order], order, first)
+        return cls(strings, short, long, m, shift, suffix[order], order, first)
 
     def search(self, buf: np.ndarray, segment: int = 1024) -> tuple[np.ndarray, np.ndarray]:
         """Position and string index of every occurrence in ``buf``."""
+        at, k = self._search(buf, segment)
+        k = self.long[k]
+        if self.short:
+            whole, more = bytes(buf), []
+            for i in self.short:
+                p = whole.find(self.strings[i])
+                while p >= 0:
+                    more.append((p, i))
+                    p = whole.find(self.strings[i], p + 1)
+            if more:
+                at, k = np.append(at, [p for p, _ in more]), np.append(k, [i for _, i in more])
+        return at, k
+
+    def _search(self, buf: np.ndarray, segment: int) -> tuple[np.ndarray, np.ndarray]:
+        """The same over the strings of a block and more, numbered among themselves."""
         m, last = self.shortest, len(buf) - self.shortest
         none = np.zeros(0, np.int64)
-        if last < 0:
+        if last < 0 or len(self.long) == 0:
             return none, none
         blocks = _blocks(buf)
         at = np.arange(0, last + 1, segment)
@@ -127,16 +147,16 @@ class WuManber:
         same = blocks[where].astype(np.uint64) == self.first[k]
         where, k = where[same], k[same]
         whole = bytes(buf)
-        hit = np.fromiter((whole.startswith(self.strings[j], p) for p, j in zip(where.tolist(), k.tolist())), bool, len(where))
+        hit = np.fromiter((whole.startswith(self.strings[j], p) for p, j in zip(where.tolist(), self.long[k].tolist())), bool, len(where))
         return where[hit], k[hit]
 
 
 def passes(benchmark: DataFrame, window_words: int, min_words: int, max_table_bytes: int):
-    """Groups of (string, item) pairs, each within the size limit."""
+    """Groups of distinct (string, item) pairs, each within the size limit; an item, in however many rows, is in one group."""
     items = benchmark.select("item_id", "text").where("text is not null")
     group, size = [], 0
-    for row in items.orderBy("item_id", "text").toLocalIterator():
-        more = test_strings([(row.item_id, row.text)], window_words, min_words)
+    for _, rows in groupby(items.orderBy("item_id", "text").toLocalIterator(), key=lambda r: r.item_id):
+        more = sorted({pair for r in rows for pair in test_strings([(r.item_id, r.text)], window_words, min_words)}, key=lambda p: p[0])
         weight = sum(len(s) + 100 for s, _ in more)
         if group and size + weight > max_table_bytes:
             yield group
@@ -198,7 +218,8 @@ def clean(docs: DataFrame, benchmark: DataFrame, **options) -> DataFrame:
     from pyspark.sql import types as T
 
     window_words, min_words = options.get("window_words", 13), options.get("min_words", 5)
-    at = docs.columns.index("text")
+    docs, names, new = by_place(docs)
+    text = new["text"]
     schema = T.StructType([T.StructField(f.name, f.dataType, True) for f in docs.schema])
     for pairs in passes(benchmark, window_words, min_words, options.get("max_table_bytes", 64 << 20)):
         sent = docs.sparkSession.sparkContext.broadcast(WuManber.build(sorted({s for s, _ in pairs})))
@@ -217,9 +238,9 @@ def clean(docs: DataFrame, benchmark: DataFrame, **options) -> DataFrame:
                 kept = batch.select(range(batch.num_columns - 1))
                 yield kept.filter(pa.array(~bad))
 
-        framed = F.concat(F.lit("  "), F.lower(F.coalesce(docs[docs.columns[at]], F.lit(""))), F.lit(" "))
-        docs = docs.select("*", framed.alias("__framed_text")).mapInArrow(drop, schema)
-    return docs
+        framed = F.concat(F.lit("  "), F.lower(F.coalesce(F.col(text), F.lit(""))), F.lit(" "))
+        docs = docs.select("*", framed.alias("framed")).mapInArrow(drop, schema)
+    return docs.toDF(*names)
 
 
 ORACLE = r"""

@@ -299,3 +299,49 @@ def test_lm_is_one_model_at_every_size(spark, sf):
         for limit in (0, 60_000):  # unigrams read from files, unigrams broadcast
             assert rows(LM.score(docs, bits_per_item=3, max_filter_bytes=limit, group_bytes=1 << 14)) == whole
         assert len(whole) == docs.count()
+
+
+def test_items_in_several_rows_and_short_items(spark):
+    """An item counts its distinct strings once, in however many passes; strings of less than a block are found as well."""
+    words = [f"w{i}" for i in range(60)]
+    bench = spark.createDataFrame([(1, " ".join(words[:30])), (1, " ".join(words[:30])), (1, " ".join(words[20:60])), (2, "ab"), (2, "é x"), (3, "zz yy")], "item_id long, text string")
+    docs = spark.createDataFrame([(1, " ".join(words)), (1, " ".join(words)), (2, "the AB, ab é-x"), (3, "zzyy zz  yy")], "doc_id long, text string")
+    want = [(1, 1, 46), (1, 1, 46), (2, 2, 2), (3, 3, 1)]
+    for limit in (64 << 20, 300, 1):
+        assert sorted(tuple(r) for r in D.leaks(docs, bench, min_words=1, max_table_bytes=limit).collect()) == want
+    assert D.clean(docs, bench, min_words=1).count() == 0
+
+
+def test_language_logits_by_brute_force(spark, sf):
+    """Mean of the n-grams' table rows plus the bias, n-gram by n-gram."""
+    model = LI.fit(docs_of(spark, sf), sample_rows=60)
+    texts = ["ein kurzer Text", "the cat!! sat", "é", ""]
+    parts = [t.lower().encode() for t in texts]
+    buf, offs = np.frombuffer(b"".join(parts), np.uint8), np.cumsum([0, *map(len, parts)])
+    got = model.logits(buf, offs)
+    for k, raw in enumerate(parts):
+        folded = bytes(b if LI.LETTER[b] else 32 for b in raw)
+        rows = []
+        for n in LI.ORDERS:
+            for i in range(len(folded) - n + 1):
+                h = 0
+                for j, b in enumerate(folded[i : i + n]):
+                    h = (h + pow(0x9E3779B1, j, 1 << 32) * (int(K.RANDOM_BYTE[b]) >> 32)) % (1 << 32)
+                rows.append(model.table[(((h ^ (h >> 15)) * 0x85EBCA6B) % (1 << 32)) >> (32 - LI.BUCKET_BITS)])
+        want = model.bias + (np.mean(np.array(rows, float), 0) if rows else 0)
+        assert got[k] == pytest.approx(want, abs=1e-5)
+
+
+def test_quality_scores_by_brute_force(spark, sf):
+    """Sum of the weights of a row's distinct hashed words and pairs of words."""
+    rng = np.random.default_rng(3)
+    model = Q.QualityModel(rng.normal(size=1 << Q.BUCKET_BITS).astype(np.float32), 0.25, 0.0)
+    texts = ["one two one two three!", "", None, "solo", "Ünï cödé"]
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    got = {r.doc_id: r.score for r in Q.classify(docs, model).collect()}
+    for k, t in enumerate(texts):
+        words = (t or "").replace("!", " !").split()
+        hs = [int(K.token_hash(np.frombuffer(w.encode(), np.uint8), np.array([0]), np.array([len(w.encode())]))[0]) for w in words]
+        pairs = [int(K.mix64(np.array([(a * 3 + b) % (1 << 64)], np.uint64))[0]) for a, b in zip(hs, hs[1:])]
+        want = 0.25 + sum(float(model.weights[b]) for b in {h >> (64 - Q.BUCKET_BITS) for h in hs + pairs})
+        assert got[k] == pytest.approx(want, abs=2e-6)
