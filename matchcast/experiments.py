@@ -16,7 +16,7 @@ from .operators.extract import dictionary_keys
 from .regexir import grade
 from .sources import store, tables
 from .synopsis import allocate, bitplanes
-from .synopsis.heavy import MISSING, HeavyNgrams, SampledNgrams, bag_of_words, residual_ngrams
+from .synopsis.heavy import MISSING, HeavyNgrams, SampledNgrams, bag_of_words, est_budgets, residual_ngrams
 from .synopsis.sample import DocSample
 from .synopsis.shapes import ShapeSummary
 
@@ -60,35 +60,56 @@ BUDGETS = (10_000, 20_000, 50_000, 100_000, 200_000, 500_000, 1_000_000)
 SHARES = tuple(k / 14 for k in range(1, 8))
 
 
+def _errors(spark: SparkSession, estimates: DataFrame, actual: DataFrame, *tags: str) -> DataFrame:
+    """Average errors by tag, in one job. Every operator counts under every tag, with an estimate of 0 where it has none."""
+    every = actual.crossJoin(F.broadcast(estimates.select(*tags).distinct()))
+    met = every.join(estimates, ["dict_id", *tags], "left").withColumn("est", F.coalesce("est", F.lit(0.0)))
+    error = F.when(F.col("actual") > 0, F.abs(F.col("est") - F.col("actual")) / F.col("actual"))
+    return metrics.average_error(met.withColumn("error", error), *tags)
+
+
+def _plane_estimates(grams: DataFrame, entries: DataFrame, hist: G.Histogram, budgets, variants) -> DataFrame:
+    """``dict_id, synopsis, budget, est`` of Bloom variants over budgets, from one build of all of them."""
+    spark = grams.sparkSession
+    batch = [(b, p) for b in budgets for p in bitplanes.plans(hist, b, variants)]
+    names = spark.createDataFrame([(k, p.name, int(b)) for k, (b, p) in enumerate(batch)], "plan int, synopsis string, budget long")
+    return bitplanes.estimate_many(grams, entries, [p for _, p in batch]).join(F.broadcast(names), "plan").select("dict_id", "synopsis", "budget", "est")
+
+
 def dictionary_errors(spark: SparkSession, sf_dir: str, budgets=BUDGETS) -> DataFrame:
     """Heavy n-grams, bit planes and trimmed bit planes over budgets."""
     grams, hist = spaced(spark, sf_dir), G.Histogram.of(spaced(spark, sf_dir))
     entries, actual = dictionary_workload(spark, sf_dir)
-    out = []
-    for b in budgets:
-        out.append(_scored(HeavyNgrams.build(grams, budget_bytes=b).est_dictionary(entries), actual, synopsis="heavy", budget=b))
-        for v in ("full", "trimmed"):
-            out.append(_scored(bitplanes.variant_estimate(grams, entries, b, v, hist), actual, synopsis=v, budget=b))
-    return _report(spark, out)
+    heavy = est_budgets(grams, entries, list(budgets), ("left_backoff",)).select("dict_id", F.lit("heavy").alias("synopsis"), "budget", "est")
+    return _errors(spark, store.cut(heavy.unionByName(_plane_estimates(grams, entries, hist, budgets, ("full", "trimmed")))), actual, "synopsis", "budget")
+
+
+def mass_errors(spark: SparkSession, sf_dir: str, budgets=BUDGETS) -> DataFrame:
+    """The same with dictionaries whose entries are drawn by their number of occurrences instead of evenly among distinct grams."""
+    grams, hist = spaced(spark, sf_dir), G.Histogram.of(spaced(spark, sf_dir))
+    entries = store.once(spark, ("w2 mass", sf_dir), lambda: dictionary_keys(workloads.dictionaries(grams, by_mass=True)))
+    actual = store.once(spark, ("w2 mass truth", sf_dir), lambda: truth.dict_truth(grams, entries, tables.corpus(spark, sf_dir)))
+    heavy = est_budgets(grams, entries, list(budgets), ("left_backoff",)).select("dict_id", F.lit("heavy").alias("synopsis"), "budget", "est")
+    return _errors(spark, store.cut(heavy.unionByName(_plane_estimates(grams, entries, hist, budgets, ("full", "trimmed")))), actual, "synopsis", "budget")
 
 
 def bloom_variants(spark: SparkSession, sf_dir: str, budgets=(*BUDGETS, 5_000_000)) -> DataFrame:
     """The six Bloom variants over budgets."""
     grams, hist = spaced(spark, sf_dir), G.Histogram.of(spaced(spark, sf_dir))
     entries, actual = dictionary_workload(spark, sf_dir)
-    return _report(spark, (_scored(bitplanes.variant_estimate(grams, entries, b, v, hist), actual, synopsis=v, budget=b) for b in budgets for v in bitplanes.VARIANTS))
+    return _errors(spark, store.cut(_plane_estimates(grams, entries, hist, budgets, bitplanes.VARIANTS)), actual, "synopsis", "budget")
 
 
 def missing_estimators(spark: SparkSession, sf_dir: str, budgets=BUDGETS) -> DataFrame:
     """The four answers for grams that are not stored, on the dictionaries and on single grams."""
     grams = spaced(spark, sf_dir)
     single = store.cut(workloads.ranked_grams(grams, 100).select(F.format_string("g%03d", "r").alias("dict_id"), F.col("gram").alias("entry"), "gram"))
-    work = {"dictionaries": dictionary_workload(spark, sf_dir), "grams": (single, store.cut(truth.dict_truth(grams, single)))}
-    out = []
-    for b in budgets:
-        heavy = HeavyNgrams.build(grams, budget_bytes=b)
-        out += [_scored(heavy.est_dictionary(entries, m), actual, workload=w, synopsis=m, budget=b) for w, (entries, actual) in work.items() for m in MISSING]
-    return _report(spark, out)
+    entries, actual = dictionary_workload(spark, sf_dir)
+    both = entries.select("dict_id", "entry", "gram").unionByName(single)
+    truths = actual.withColumn("workload", F.lit("dictionaries")).unionByName(truth.dict_truth(grams, single).withColumn("workload", F.lit("grams")))
+    est = store.cut(est_budgets(grams, both, list(budgets), MISSING))
+    error = F.when(F.col("actual") > 0, F.abs(F.col("est") - F.col("actual")) / F.col("actual"))
+    return metrics.average_error(truths.join(est, "dict_id").withColumn("error", error), "workload", "synopsis", "budget")
 
 
 def _bounded_truth(spark: SparkSession, sf_dir: str, work: list[tuple[str, str]]) -> DataFrame:
@@ -119,13 +140,14 @@ def regex_errors(spark: SparkSession, sf_dir: str, shares=SHARES) -> DataFrame:
     grams, docs = surface(spark, sf_dir), tables.corpus(spark, sf_dir)
     actual = store.cut(_bounded_truth(spark, sf_dir, work))
     u = grams.count()
+    budgets = [int(u * share) for share in shares]
     out = []
-    for share in shares:
-        b = int(u * share)
-        for name, syn in (("shapes", ShapeSummary.build(grams, b)), ("heavy", HeavyNgrams.build(grams, budget_entries=b))):
+    for b, shapes in zip(budgets, ShapeSummary.build_many(grams, budgets)):
+        for name, syn in (("shapes", shapes), ("heavy", HeavyNgrams.build(grams, budget_entries=b))):
             out.append(_scored(estimate_regexes(syn, spark, work), actual, "regex_id", synopsis=name, budget=b))
-        for seed in (1, 2):
-            out.append(_scored(DocSample.build(docs, 3 * b, seed).est_regexes(work), actual, "regex_id", synopsis=f"sample_{seed}", budget=b))
+    for seed in (1, 2):
+        for b, est in zip(budgets, DocSample.estimate_many(docs, [3 * b for b in budgets], work, seed)):
+            out.append(_scored(est, actual, "regex_id", synopsis=f"sample_{seed}", budget=b))
     return _report(spark, out)
 
 
@@ -145,7 +167,7 @@ def bit_errors(spark: SparkSession, sf_dir: str, budget: int = 100_000) -> DataF
     """Modelled mean and variance of the error of absent probes, plane by plane, beside what probes of absent grams show."""
     grams = spaced(spark, sf_dir)
     planes = bitplanes.BitPlanes.build(grams, budget)
-    absent = grams.where("n = 1").select(F.concat("gram", F.lit(workloads.ABSENT)).alias("gram"))
+    absent = grams.select(F.concat("gram", F.lit(workloads.ABSENT)).alias("gram"))
     seen = planes.hits(absent).groupBy("plane").agg(F.avg(F.col("hit").cast("double")).alias("p_seen"), F.count("*").alias("probes"))
     model = planes.report().join(seen, "plane")
     w = F.pow(F.lit(2.0), F.col("plane"))
@@ -173,7 +195,7 @@ def sensitivity(spark: SparkSession, sf_dir: str, budget: int = 50_000) -> DataF
     return _report(spark, out)
 
 
-def shape_weight(spark: SparkSession, sf_dir: str, weights=(0.0001, 0.001, 0.01, 0.1)) -> DataFrame:
+def shape_weight(spark: SparkSession, sf_dir: str, weights=(0.0, 0.0001, 0.001, 0.01, 0.1)) -> DataFrame:
     """How d moves the size and the error of shapes when no budget stops the merging."""
     work = workloads.regex_workload("G1 G2")
     grams = surface(spark, sf_dir)

@@ -11,8 +11,8 @@ from ..functions import text as X
 from ..sources import store
 
 
-def gram_rows(docs: DataFrame, n_max: int = 3, key: str = "spaced") -> DataFrame:
-    """``n, gram``: one row an occurrence. Narrow: tokens, slices and explode in one stage."""
+def gram_rows(docs: DataFrame, n_max: int = 3, key: str = "spaced", orders: list[int] | None = None) -> DataFrame:
+    """``n, gram``: one row an occurrence, of the given orders or of all up to ``n_max``. Narrow: tokens, slices and explode in one stage."""
     if key == "spaced":
         made, cut_out = X.tokenize("text"), X.ngram_array
     elif key == "surface":
@@ -20,7 +20,9 @@ def gram_rows(docs: DataFrame, n_max: int = 3, key: str = "spaced") -> DataFrame
     else:
         raise ValueError(key)
     tokens = docs.select(made.alias("t"))
-    lists = [_tagged(cut_out(F.col("t"), n), n) for n in range(1, n_max + 1)]
+    if orders is not None and len(orders) == 1:
+        return tokens.select(F.lit(orders[0]).alias("n"), F.explode(cut_out(F.col("t"), orders[0])).alias("gram"))
+    lists = [_tagged(cut_out(F.col("t"), n), n) for n in orders or range(1, n_max + 1)]
     return tokens.select(F.explode(F.flatten(F.array(*lists))).alias("g")).select("g.n", "g.gram")
 
 
@@ -28,9 +30,9 @@ def _tagged(grams: Column, n: int) -> Column:
     return F.transform(grams, lambda g: F.struct(F.lit(n).alias("n"), g.alias("gram")))
 
 
-def gram_counts(docs: DataFrame, n_max: int = 3, key: str = "spaced") -> DataFrame:
+def gram_counts(docs: DataFrame, n_max: int = 3, key: str = "spaced", orders: list[int] | None = None) -> DataFrame:
     """``n, gram, cnt``: partial counts by task, one shuffle on (n, gram)."""
-    return gram_rows(docs, n_max, key).groupBy("n", "gram").agg(F.count("*").alias("cnt"))
+    return gram_rows(docs, n_max, key, orders).groupBy("n", "gram").agg(F.count("*").alias("cnt"))
 
 
 def heavy_gram_counts(docs: DataFrame, least: int, n_max: int = 3, key: str = "spaced") -> DataFrame:

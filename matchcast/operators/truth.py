@@ -5,6 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..regexir.parse import literal
 from . import extract
 
 
@@ -30,20 +31,30 @@ def dict_selectivity(docs: DataFrame, entries: DataFrame, n_max: int | None = No
     return total.crossJoin(F.broadcast(m)).select(F.col("extractor").alias("dict_id"), "total", (F.col("total") / F.col("m")).alias("per_doc"), "doc_freq")
 
 
+def _with_literal(text, pattern: str, found, otherwise):
+    """``found`` where the text holds what every match of the pattern holds: a plain search spares most texts the regex engine."""
+    need = literal(pattern)
+    return F.when(F.contains(text, F.lit(need)), found).otherwise(otherwise) if need else found
+
+
+def regex_counts(text, patterns: list[tuple[str, str]]) -> list:
+    """Character matches of each pattern in a text, as columns ``k0, k1, ...``."""
+    return [_with_literal(text, p, F.regexp_count(text, F.lit(p)), F.lit(0)).alias(f"k{k}") for k, (_, p) in enumerate(patterns)]
+
+
 def regex_chars(docs: DataFrame, patterns: list[tuple[str, str]]) -> DataFrame:
     """``regex_id, total, doc_freq`` of character matches; one scan for the whole workload."""
-    text = F.coalesce("text", F.lit(""))
+    counted = docs.select(*regex_counts(F.coalesce("text", F.lit("")), patterns))
     aggs = []
-    for k, (_, p) in enumerate(patterns):
-        n = F.regexp_count(text, F.lit(p))
-        aggs += [F.sum(n).cast("long").alias(f"t{k}"), F.count_if(n > 0).alias(f"d{k}")]
-    wide = docs.agg(*aggs)
+    for k in range(len(patterns)):
+        aggs += [F.sum(f"k{k}").cast("long").alias(f"t{k}"), F.count_if(F.col(f"k{k}") > 0).alias(f"d{k}")]
+    wide = counted.agg(*aggs)
     rows = F.array(*[F.struct(F.lit(r).alias("regex_id"), F.coalesce(f"t{k}", F.lit(0)).alias("total"), F.col(f"d{k}").alias("doc_freq")) for k, (r, _) in enumerate(patterns)])
     return wide.select(F.explode(rows).alias("r")).select("r.*")
 
 
 def regex_bounded(grams: DataFrame, patterns: list[tuple[str, str]]) -> DataFrame:
     """``regex_id, actual``: occurrences of grams that match whole; one pass over the gram table for all patterns."""
-    wide = grams.agg(*[F.sum(F.when(F.col("gram").rlike(f"^(?:{p})$"), F.col("cnt")).otherwise(0)).cast("long").alias(f"t{k}") for k, (_, p) in enumerate(patterns)])
+    wide = grams.agg(*[F.sum(F.when(_with_literal(F.col("gram"), p, F.col("gram").rlike(f"^(?:{p})$"), F.lit(False)), F.col("cnt")).otherwise(0)).cast("long").alias(f"t{k}") for k, (_, p) in enumerate(patterns)])
     rows = F.array(*[F.struct(F.lit(r).alias("regex_id"), F.coalesce(f"t{k}", F.lit(0)).alias("actual")) for k, (r, _) in enumerate(patterns)])
     return wide.select(F.explode(rows).alias("r")).select("r.*")

@@ -8,7 +8,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..functions import text as X
-from ..operators.extract import extract_regex, occurrences
+from ..sources import store
 
 
 @dataclass(frozen=True)
@@ -71,24 +71,41 @@ def join_with(left: DataFrame, right: DataFrame, on: Column, right_key: Column,
     return left.join(right, on & F.when(left_key.isNotNull() & right_key.isNotNull(), test).otherwise(F.lit(False)))
 
 
+#: Entries up to which a dictionary is tested inside the rows, as a set in the plan.
+INLINE_ENTRIES = 1000
+
+
 def follow(docs: DataFrame, entries: DataFrame, pattern: str, dict_rows: float, regex_rows: float) -> DataFrame:
     """Dictionary match directly followed by a token that matches ``pattern``: ``doc_id, tok_start, l_surface, r_surface``.
 
-    The extractor with fewer expected spans runs in full; the other is only tested on the text beside each span.
+    The extractor with fewer expected spans runs first; the other is only tested beside its spans. A dictionary
+    of up to ``INLINE_ENTRIES`` entries is tested inside the rows: one scan, no shuffle. A larger one is joined.
     """
-    from ..operators.extract import dictionary_keys
+    from ..operators.extract import dictionary_keys, order_of
 
     whole = f"^(?:{pattern})$"
-    keys = F.broadcast(dictionary_keys(entries).select("gram").distinct())
+    keys = dictionary_keys(entries).select("gram").distinct()
+    few = [r.gram for r in keys.limit(INLINE_ENTRIES + 1).collect()]
     tokens = docs.select("doc_id", X.tokenize("text").alias("t"))
-    if dict_rows <= regex_rows:
-        hits = occurrences(docs).join(keys, "gram").select("doc_id", "n", "tok_start", "gram")
-        spans = hits.groupBy("doc_id").agg(F.collect_list(F.struct("tok_start", "n", "gram")).alias("spans"))
-        near = tokens.join(spans, "doc_id").select("doc_id", "t", F.explode("spans").alias("s"))
-        after = F.get("t", F.col("s.tok_start") + F.col("s.n"))
-        return near.select("doc_id", F.col("s.tok_start").alias("tok_start"), F.col("s.gram").alias("l_surface"), after.alias("r_surface")).where(F.col("r_surface").rlike(whole))
-    spans = extract_regex(docs, pattern, bounded=True, n_max=1).groupBy("doc_id").agg(F.collect_list(F.struct("tok_start", "surface")).alias("spans"))
-    near = tokens.join(spans, "doc_id").select("doc_id", "t", F.explode("spans").alias("s"))
-    before = F.array(*[F.struct(F.lit(n).alias("n"), F.when(F.col("s.tok_start") >= n, F.array_join(F.slice("t", F.greatest(F.col("s.tok_start") - n + 1, F.lit(1)), n), " ")).alias("gram")) for n in (1, 2, 3)])
-    tested = near.select("doc_id", F.col("s.tok_start").alias("r_start"), F.col("s.surface").alias("r_surface"), F.explode(before).alias("b")).select("doc_id", "r_start", "r_surface", "b.n", "b.gram")
-    return tested.join(keys, "gram").select("doc_id", (F.col("r_start") - F.col("n")).alias("tok_start"), F.col("gram").alias("l_surface"), "r_surface")
+
+    def placed(n):
+        return F.transform(X.ngram_array(F.col("t"), n), lambda g, i: F.struct(i.alias("at"), g.alias("l"), F.get("t", i + n).alias("r")))
+
+    def both(words):
+        known, ahead = (lambda s: s["l"].isin(words)), (lambda s: s["r"].rlike(whole))
+        first, second = (known, ahead) if dict_rows <= regex_rows else (ahead, known)
+        return lambda s: F.coalesce(first(s) & second(s), F.lit(False))
+
+    if len(few) <= INLINE_ENTRIES:
+        lists = []
+        for n in sorted({g.count(" ") + 1 for g in few}):
+            lists.append(F.filter(placed(n), both([g for g in few if g.count(" ") + 1 == n])))
+        if not lists:
+            lists = [F.array().cast("array<struct<at:int,l:string,r:string>>")]
+        hits = tokens.select("doc_id", F.explode(F.concat(*lists)).alias("s"))
+        return hits.select("doc_id", F.col("s.at").alias("tok_start"), F.col("s.l").alias("l_surface"), F.col("s.r").alias("r_surface"))
+    orders = [r.n for r in keys.select(order_of("gram").alias("n")).distinct().orderBy("n").collect()]
+    spots = [F.filter(placed(n), lambda s: s["r"].rlike(whole)) if regex_rows < dict_rows else placed(n) for n in orders]
+    near = tokens.select("doc_id", F.explode(F.concat(*spots)).alias("s")).select("doc_id", F.col("s.at").alias("tok_start"), F.col("s.l").alias("gram"), F.col("s.r").alias("r_surface"))
+    met = near.join(store.if_small(keys), "gram").where(F.col("r_surface").rlike(whole))
+    return met.select("doc_id", "tok_start", F.col("gram").alias("l_surface"), "r_surface")

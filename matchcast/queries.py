@@ -84,7 +84,7 @@ _NAMED = """named AS (
 # ---------------------------------------------------------------- gram tables
 
 for _n in (1, 2, 3):
-    query(f"gram_counts_{_n}", f"WITH {SQL_GRAMS} SELECT CAST(n AS INT) AS n, gram, cnt FROM grams WHERE n = {_n}")(lambda s, d, n=_n: G.gram_rows(docs(s, d)).where(F.col("n") == n).groupBy("n", "gram").agg(F.count("*").alias("cnt")))
+    query(f"gram_counts_{_n}", f"WITH {SQL_GRAMS} SELECT CAST(n AS INT) AS n, gram, cnt FROM grams WHERE n = {_n}")(lambda s, d, n=_n: G.gram_counts(docs(s, d), orders=[n]))
 
 
 @query("gram_counts_surface", f"WITH {SQL_SURFACE} SELECT CAST(n AS INT) AS n, gram, cnt FROM sgrams")
@@ -415,6 +415,7 @@ def dictionary_workload(spark, sf_dir):
 
 
 query("x_dictionary_errors")(X.dictionary_errors)
+query("x_dictionary_errors_by_mass")(X.mass_errors)
 query("x_bloom_variants")(X.bloom_variants)
 query("x_missing_estimators")(X.missing_estimators)
 query("x_regex_errors")(X.regex_errors)

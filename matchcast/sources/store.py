@@ -31,6 +31,19 @@ def cut(df: DataFrame) -> DataFrame:
     return df.checkpoint(eager=True)
 
 
+#: Rows up to which a side of a join is sent to all workers.
+BROADCAST_ROWS = 1_000_000
+
+
+def if_small(df: DataFrame, rows: int | None = None, limit: int = BROADCAST_ROWS) -> DataFrame:
+    """With a hint to broadcast where the table has few rows; the join is shuffled otherwise. ``rows`` if they are known."""
+    from pyspark.sql import functions as F
+
+    if rows is None:
+        rows = df.limit(limit + 1).count()
+    return F.broadcast(df) if rows <= limit else df
+
+
 def once(spark: SparkSession, key: tuple, make) -> DataFrame:
     """A table that several synopses read, made once a session and kept in the shared folder."""
     full = (spark.sparkContext.applicationId, *key)

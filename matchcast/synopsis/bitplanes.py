@@ -168,6 +168,135 @@ def trimmed(grams: DataFrame, budget_bytes: int, c: float = 0.5, objective: str
     return BitPlanes.build(grams, budget_bytes, objective=objective, trim=allocate.choose_k(hist, budget_bytes * 8, c, objective), hist=hist, **options)
 
 
+@dataclass
+class Plan:
+    """One synopsis of a batch: sizes and probes of its planes, the grams it keeps, how its hits are read."""
+
+    name: str
+    n: list[int]
+    m: list[int]
+    h: list[int]
+    correction: str = "misses"
+    trim: allocate.Trim | None = None
+    #: None for one plane a digit, else the mean count that one filter for membership answers with.
+    mean: float | None = None
+
+
+def plans(hist: Histogram, budget_bytes: int, variants=None) -> list[Plan]:
+    """What ``variant_estimate`` builds for a budget, for many synopses at once."""
+    bits, n, out = budget_bytes * 8, hist.by_plane(), []
+    for v in variants or VARIANTS:
+        if v == "one_filter":
+            out.append(Plan(v, [hist.distinct], [bits], allocate.hashes([hist.distinct], [bits]), mean=hist.mass / max(1, hist.distinct)))
+            continue
+        trim = allocate.choose_k(hist, bits) if v == "trimmed" else None
+        size = allocate.plane_sizes(hist, trim) if trim else n
+        m = allocate.even(size, bits) if v in ("naive", "track_false") else allocate.climb(size, bits)
+        out.append(Plan(v, size, m, allocate.hashes(size, m), "none" if v in ("naive", "redistributed") else "misses", trim))
+    return out
+
+
+def _share(trim: allocate.Trim | None) -> tuple[int, float]:
+    return (0, 0.0) if trim is None or trim.threshold == 0 else (trim.threshold, trim.extra / max(1, trim.in_class))
+
+
+def estimate_many(grams: DataFrame, entries: DataFrame, batch: list[Plan], saturation: float = 0.999) -> DataFrame:
+    """``dict_id, plan, est`` (``plan`` is the place in ``batch``): the same estimates as one by one, from one pass over
+    the grams that fills all filters and one over the entries that probes them.
+
+    Each task fills filters of the size of all budgets; their bits are joined by OR. Every distinct gram of the entries is hashed once.
+    """
+    import pyarrow as pa
+
+    width = max((x for p in batch for x in p.h), default=1)
+    cuts = [_share(p.trim) for p in batch]
+    u = F.pmod(F.xxhash64(F.lit(5), "gram"), F.lit(1 << 40)) / float(1 << 40)
+    hashed = grams.select("cnt", u.alias("u"), bloom.probe_hashes(F.col("gram"), width).alias("hs"))
+
+    def used(p: Plan) -> list[tuple[int, int, int]]:
+        return [(i, m, h) for i, (k, m, h) in enumerate(zip(p.n, p.m, p.h)) if k and m]
+
+    def fill(batches):
+        made = {(k, i): np.zeros((m + 7) // 8, np.uint8) for k, p in enumerate(batch) for i, m, _ in used(p)}
+        for b in batches:
+            cnt, share = np.asarray(b.column(0)), np.asarray(b.column(1))
+            hs = np.asarray(b.column(2).flatten()).reshape(b.num_rows, width)
+            for k, (p, (least, part)) in enumerate(zip(batch, cuts)):
+                kept = np.ones(len(cnt), bool) if least == 0 else (cnt > least) | ((cnt == least) & (share < part))
+                for i, m, h in used(p):
+                    rows = kept if p.mean is not None else kept & ((cnt >> i & 1) == 1)
+                    for j in range(h):
+                        at = np.mod(hs[rows, j], m)
+                        np.bitwise_or.at(made[k, i], at >> 3, np.left_shift(1, at & 7).astype(np.uint8))
+        for (k, i), bits in made.items():
+            if bits.any():
+                yield pa.RecordBatch.from_arrays([pa.array([k * 64 + i], pa.int32()), pa.array([bits.tobytes()], pa.binary())], ["slot", "bits"])
+
+    def either(table):
+        bits = np.bitwise_or.reduce([np.frombuffer(x.as_py(), np.uint8) for x in table.column("bits")])
+        return pa.table({"slot": table.column("slot").slice(0, 1), "bits": pa.array([bits.tobytes()], pa.binary())})
+
+    filled = hashed.mapInArrow(fill, "slot int, bits binary").groupBy("slot").applyInArrow(either, "slot int, bits binary").collect()
+    bits = {r.slot: np.frombuffer(r.bits, np.uint8) for r in filled}
+    slots, weights = [], []
+    for k, p in enumerate(batch):
+        base = 0.0
+        for i, m, h in used(p):
+            b = bits.get(k * 64 + i, np.zeros((m + 7) // 8, np.uint8))
+            rate = (int(np.bitwise_count(b).sum()) / m) ** h
+            slots.append((k, i, m, h, b))
+            if p.mean is not None:
+                weights.append(p.mean)
+            elif p.correction == "none":
+                weights.append(2.0**i)
+            elif rate > saturation:
+                weights.append(0.0)
+            else:  # n - (n - hits) / (1 - rate)
+                weights.append(2.0**i / (1 - rate))
+                base += 2.0**i * (1 - 1 / (1 - rate))
+        weights.append(base)
+    sent = entries.sparkSession.sparkContext.broadcast((slots, np.array(weights)))
+
+    def probe(batches):
+        slots, weights = sent.value
+        held = [b for b in batches if b.num_rows]
+        if not held:
+            return
+        table = pa.Table.from_batches(held)
+        ids, grams = table.column(0).combine_chunks().dictionary_encode(), table.column(1).combine_chunks().dictionary_encode()
+        code, gram = np.asarray(ids.indices), np.asarray(grams.indices)
+        hs = np.asarray(table.column(2).combine_chunks().flatten()).reshape(table.num_rows, width)
+        # a gram stands once for each part of it and dictionary: the parts are probed for one dictionary each
+        pair = np.unique(code.astype(np.int64) * len(grams.dictionary) + gram)
+        who, what = pair // len(grams.dictionary), pair % len(grams.dictionary)
+        _, one = np.unique(np.stack([gram, hs[:, 0]], 1), axis=0, return_index=True)
+        part, hs = gram[one], hs[one]
+        n = np.bincount(who, minlength=len(ids.dictionary))
+        est, at = [], 0
+        for k, p in enumerate(batch):
+            mask = np.zeros(len(one), np.int64)
+            mine = [x for x in slots if x[0] == k]
+            for _, i, m, h, b in mine:
+                hit = np.ones(len(one), np.int64)
+                for j in range(h):
+                    spot = np.mod(hs[:, j], m)
+                    hit &= b[spot >> 3] >> (spot & 7).astype(np.uint8) & 1
+                mask |= hit << i
+            low = np.full(len(grams.dictionary), np.iinfo(np.int64).max)
+            np.minimum.at(low, part, mask)
+            total = n * weights[at + len(mine)]
+            for w, (_, i, _, _, _) in zip(weights[at : at + len(mine)], mine):
+                total = total + w * np.bincount(who, low[what] >> i & 1, len(n))
+            at += len(mine) + 1
+            est.append(total)
+        rows = len(n)
+        yield pa.RecordBatch.from_arrays([ids.dictionary.take(pa.array(np.tile(np.arange(rows), len(est)))), pa.array(np.repeat(np.arange(len(est)), rows).astype(np.int32)), pa.array(np.concatenate(est))], ["dict_id", "plan", "est"])
+
+    keys = dictionary_keys(entries).select("dict_id", "gram").repartition("gram").select("dict_id", "gram", F.explode(contained(F.col("gram"))).alias("part"))
+    asked = keys.select("dict_id", "gram", bloom.probe_hashes(F.col("part"), width).alias("hs"))
+    return asked.mapInArrow(probe, "dict_id string, plan int, est double").groupBy("dict_id", "plan").agg(F.sum("est").alias("est"))
+
+
 #: The six variants: how they divide space and correct.
 VARIANTS = ("one_filter", "naive", "track_false", "redistributed", "full", "trimmed")
 

@@ -34,19 +34,25 @@ def ladder(n: int = N_DICTIONARIES, largest: int = LARGEST) -> list[int]:
     return [round(largest ** (k / (n - 1))) for k in range(n)]
 
 
-def ranked_grams(grams: DataFrame, most: int = LARGEST) -> DataFrame:
-    """``gram, n, r``: at most ``most`` grams in md5 order, numbered from 0. The cut is a top-k, the numbering is over the rows left."""
-    top = grams.select("n", "gram", F.md5(F.col("gram").cast("binary")).alias("h")).orderBy("h", "n").limit(most)
+def ranked_grams(grams: DataFrame, most: int = LARGEST, by_mass: bool = False) -> DataFrame:
+    """``gram, n, r``: at most ``most`` grams in md5 order, numbered from 0. The cut is a top-k, the numbering is over the rows left.
+
+    ``by_mass``: a gram of count c comes as early as the first of c draws would, so frequent grams are drawn more often."""
+    h = F.md5(F.col("gram").cast("binary"))
+    if by_mass:
+        uniform = (F.conv(F.substring(h, 1, 13), 16, 10).cast("double") + 1) / float(16**13)
+        h = -F.log(uniform) / F.col("cnt")
+    top = grams.select("n", "gram", h.alias("h")).orderBy("h", "n").limit(most)
     return top.select("n", "gram", (F.row_number().over(Window.orderBy("h", "n")) - 1).alias("r"))
 
 
-def dictionaries(grams: DataFrame, count: int = N_DICTIONARIES, largest: int = LARGEST) -> DataFrame:
+def dictionaries(grams: DataFrame, count: int = N_DICTIONARIES, largest: int = LARGEST, by_mass: bool = False) -> DataFrame:
     """``dict_id, entry``: dictionary k takes a run of its size from the ranked grams, beginning at its own place.
 
     Every third one has a quarter, every third a half of its entries made absent, the rest none.
     """
     spark = grams.sparkSession
-    ranked = ranked_grams(grams, largest)
+    ranked = ranked_grams(grams, largest, by_mass)
     total = ranked.agg(F.count("*").alias("total"))
     sizes = spark.createDataFrame([(k, s) for k, s in enumerate(ladder(count, largest))], "k int, size int")
     start = (F.col("k") * 7919) % F.col("total")

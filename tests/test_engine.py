@@ -106,3 +106,31 @@ def test_registered_experiments_take_whole_curves(spark, sf):
     assert default(X.regex_errors, "shares")[0] == 1 / 14 and default(X.regex_errors, "shares")[-1] == 1 / 2
     got = X.missing_estimators(spark, sf, budgets=(20_000,)).collect()
     assert {r.workload for r in got} == {"dictionaries", "grams"} and len(got) == 2 * len(X.MISSING)
+
+
+def test_batches_equal_single_estimates(spark, sf):
+    """All filters and all budgets in one pass give what one synopsis at a time gives."""
+    from matchcast.synopsis import bitplanes as B
+    from matchcast.synopsis.heavy import MISSING, est_budgets
+
+    grams = X.spaced(spark, sf).where("n < 3 and cnt > 1")
+    hist = G.Histogram.of(grams)
+    entries = workloads.dictionaries(grams, 6, 40).unionByName(spark.createDataFrame([("long", "a b c d e"), ("long", "the of")], "dict_id string, entry string"))
+    batch = B.plans(hist, 20_000)
+    got = {(r.dict_id, batch[r.plan].name): r.est for r in B.estimate_many(grams, entries, batch).collect()}
+    for v in B.VARIANTS:
+        for r in B.variant_estimate(grams, entries, 20_000, v, hist).collect():
+            assert got[r.dict_id, v] == pytest.approx(r.est, rel=1e-9, abs=1e-6)
+    short = entries.where("dict_id <> 'long'")
+    many = {(r.dict_id, r.budget, r.synopsis): r.est for r in est_budgets(grams, short, [2_000, 20_000]).collect()}
+    for b in (2_000, 20_000):
+        heavy = HeavyNgrams.build(grams, budget_bytes=b)
+        for m in MISSING:
+            for r in heavy.est_dictionary(short, m).collect():
+                assert many[r.dict_id, b, m] == pytest.approx(r.est, rel=1e-9)
+
+
+def test_literals():
+    from matchcast.regexir.parse import literal
+
+    assert [literal(p) for p in (r"token = \"[0-9a-f]{40}\"", r"\w+tion", r"(MIT|Apache) License", r"License(, Version)?", r"[0-9:.]+", r".+@.+", r"a.b", "(?!x)y")] == ['token = "', "tion", " License", "License", "", "@", "a", ""]
