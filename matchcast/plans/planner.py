@@ -30,6 +30,12 @@ def order(predicates: list[Predicate]) -> list[Predicate]:
     return sorted(predicates, key=lambda p: (-p.rank, p.name))
 
 
+def estimated(sample: DataFrame, tests: dict[str, tuple[Column, float]]) -> list[Predicate]:
+    """Predicates whose selectivities are measured on a sample of the rows, all in one job; one half where the sample is empty."""
+    seen = sample.agg(F.count("*").alias("n"), *[F.count_if(test).alias(f"k{k}") for k, (test, _) in enumerate(tests.values())]).first()
+    return [Predicate(name, test, seen[f"k{k}"] / seen.n if seen.n else 0.5, cost) for k, (name, (test, cost)) in enumerate(tests.items())]
+
+
 def apply_ordered(df: DataFrame, predicates: list[Predicate]) -> DataFrame:
     """One conjunction in that order; generated code evaluates it from the left and stops early."""
     out = F.lit(True)

@@ -81,6 +81,13 @@ _NAMED = """named AS (
 ), keys AS (SELECT * FROM keyed WHERE gram <> '')"""
 
 
+#: Occurrences of dictionary entries of every length, and counts of the longer ones.
+_LONG = _NAMED + """, lengths AS (SELECT DISTINCT len(string_split(gram, ' ')) AS n FROM keys WHERE len(string_split(gram, ' ')) > 3),
+longer AS (SELECT doc_id, n, i - 1 AS tok_start, array_to_string(list_slice(t, i, i + n - 1), ' ') AS gram FROM toks, lengths, unnest(range(1, len(t) + 1)) AS r(i) WHERE i + n - 1 <= len(t)),
+seen AS (SELECT doc_id, n, tok_start, gram FROM occ UNION ALL SELECT doc_id, n, tok_start, gram FROM longer),
+counted AS (SELECT gram, cnt FROM grams UNION ALL SELECT gram, count(*) FROM longer GROUP BY gram)"""
+
+
 # ---------------------------------------------------------------- gram tables
 
 for _n in (1, 2, 3):
@@ -107,7 +114,14 @@ def gram_totals(spark, sf_dir):
     return X.spaced(spark, sf_dir).groupBy("n").agg(F.sum("cnt").alias("mass"), F.count("*").alias("distinct_grams"), F.max("cnt").alias("largest"))
 
 
-@query("page_gram_counts")
+_PAGE = "html"
+for _p in (r"(?s)<!--.*?-->", r"(?is)<script\b.*?</script>", r"(?is)<style\b.*?</style>", r"(?s)<[^>]*>"):
+    _PAGE = f"regexp_replace({_PAGE}, '{_p}', ' ', 'g')"
+for _e, _c in (("&lt;", "<"), ("&gt;", ">"), ("&quot;", '"'), ("&#39;", "''"), ("&amp;", "&")):
+    _PAGE = f"replace({_PAGE}, '{_e}', '{_c}')"
+
+
+@query("page_gram_counts", f"WITH words AS (SELECT unnest(regexp_extract_all(coalesce({_PAGE}, ''), '{_TOKEN}')) AS gram FROM pages) SELECT CAST(1 AS INT) AS n, gram, count(*) AS cnt FROM words GROUP BY gram")
 def page_gram_counts(spark, sf_dir):
     return G.gram_counts(tables.page_corpus(spark, sf_dir), 1)
 
@@ -120,22 +134,22 @@ def good_document_grams(spark, sf_dir):
 # ---------------------------------------------------------------- extractors and exact answers
 
 
-@query("dict_truth", f"WITH {SQL_GRAMS}, {_NAMED} SELECT dict_id, CAST(sum(coalesce(cnt, 0)) AS BIGINT) AS actual FROM keys LEFT JOIN grams USING (gram) GROUP BY dict_id")
+@query("dict_truth", f"WITH {SQL_GRAMS}, {_LONG} SELECT dict_id, CAST(sum(coalesce(cnt, 0)) AS BIGINT) AS actual FROM keys LEFT JOIN counted USING (gram) GROUP BY dict_id")
 def dict_truth(spark, sf_dir):
     return truth.dict_truth(X.spaced(spark, sf_dir), workloads.named_dictionaries(spark, sf_dir), docs(spark, sf_dir))
 
 
-@query("dict_selectivity", f"WITH {SQL_GRAMS}, {_NAMED} SELECT dict_id, count(*) AS total, round(count(*) / (SELECT count(*) FROM documents), 6) AS per_doc, count(DISTINCT doc_id) AS doc_freq FROM occ JOIN keys USING (gram) GROUP BY dict_id")
+@query("dict_selectivity", f"WITH {SQL_GRAMS}, {_LONG} SELECT dict_id, count(*) AS total, round(count(*) / (SELECT count(*) FROM documents), 6) AS per_doc, count(DISTINCT doc_id) AS doc_freq FROM seen JOIN keys USING (gram) GROUP BY dict_id")
 def dict_selectivity(spark, sf_dir):
     return truth.dict_selectivity(docs(spark, sf_dir), workloads.named_dictionaries(spark, sf_dir)).withColumn("per_doc", F.round("per_doc", 6))
 
 
-@query("dict_spans", f"WITH {SQL_GRAMS}, {_NAMED} SELECT doc_id, CAST(tok_start AS INT) AS tok_start, CAST(tok_start + n AS INT) AS tok_end, gram AS surface, dict_id AS extractor FROM occ JOIN keys USING (gram)")
+@query("dict_spans", f"WITH {SQL_GRAMS}, {_LONG} SELECT doc_id, CAST(tok_start AS INT) AS tok_start, CAST(tok_start + n AS INT) AS tok_end, gram AS surface, dict_id AS extractor FROM seen JOIN keys USING (gram)")
 def dict_spans(spark, sf_dir):
     return extract.extract_dict(docs(spark, sf_dir), workloads.named_dictionaries(spark, sf_dir))
 
 
-@query("dict_contains", f"WITH {SQL_GRAMS}, {_NAMED} SELECT DISTINCT doc_id FROM occ JOIN keys USING (gram) WHERE dict_id IN ('nations', 'part_words')")
+@query("dict_contains", f"WITH {SQL_GRAMS}, {_LONG} SELECT DISTINCT doc_id FROM seen JOIN keys USING (gram) WHERE dict_id IN ('nations', 'part_words')")
 def dict_contains(spark, sf_dir):
     named = workloads.named_dictionaries(spark, sf_dir).where(F.col("dict_id").isin("nations", "part_words"))
     return extract.documents_with(docs(spark, sf_dir), named).select("doc_id")
@@ -352,9 +366,13 @@ def sample_regex(spark, sf_dir):
     return DocSample.build(docs(spark, sf_dir), SAMPLE_TOKENS, 1, "md5").est_regexes(_RE2_SAFE).withColumn("est", F.round("est", 4))
 
 
-@query("sample_dictionary")
+_SAMPLE_2 = _SAMPLE[len(SQL_TOKENS) + 2 :].replace("'1:'", "'2:'")
+
+
+@query("sample_dictionary", f"WITH {SQL_GRAMS}, {_LONG}, {_SAMPLE_2}, hits AS (SELECT dict_id, count(*) AS n FROM seen JOIN keys USING (gram) WHERE doc_id IN (SELECT doc_id FROM picked) GROUP BY dict_id) SELECT dict_id, round(coalesce(n, 0) * (SELECT sum(len(t)) FROM toks) / (SELECT sum(n) FROM picked), 4) AS est FROM (SELECT DISTINCT dict_id FROM named) LEFT JOIN hits USING (dict_id)")
 def sample_dictionary(spark, sf_dir):
-    return DocSample.build(docs(spark, sf_dir), SAMPLE_TOKENS, 2).est_dictionary(workloads.named_dictionaries(spark, sf_dir))
+    est = DocSample.build(docs(spark, sf_dir), SAMPLE_TOKENS, 2, "md5").est_dictionary(workloads.named_dictionaries(spark, sf_dir))
+    return est.withColumn("est", F.round("est", 4))
 
 
 # ---------------------------------------------------------------- pieces
@@ -392,7 +410,7 @@ query("grade_report")(X.decomposition)
 # ---------------------------------------------------------------- measures and experiments
 
 
-@query("dict_error_rates", f"WITH {_HEAVY}, {_NAMED}{_BACKED}, est AS (SELECT dict_id, sum(coalesce(CAST(cnt AS DOUBLE), b, avg_out)) AS est FROM keys LEFT JOIN heavy USING (gram) LEFT JOIN backed USING (gram), head GROUP BY dict_id), act AS (SELECT dict_id, sum(coalesce(cnt, 0)) AS actual FROM keys LEFT JOIN grams USING (gram) GROUP BY dict_id) SELECT dict_id, CAST(actual AS BIGINT) AS actual, round(CASE WHEN actual > 0 THEN abs(est - actual) / actual END, 6) AS error FROM est JOIN act USING (dict_id)")
+@query("dict_error_rates", f"WITH {_HEAVY}, {_LONG}{_BACKED}, est AS (SELECT dict_id, sum(coalesce(CAST(cnt AS DOUBLE), b, avg_out)) AS est FROM keys LEFT JOIN heavy USING (gram) LEFT JOIN backed USING (gram), head GROUP BY dict_id), act AS (SELECT dict_id, sum(coalesce(cnt, 0)) AS actual FROM keys LEFT JOIN counted USING (gram) GROUP BY dict_id) SELECT dict_id, CAST(actual AS BIGINT) AS actual, round(CASE WHEN actual > 0 THEN abs(est - actual) / actual END, 6) AS error FROM est JOIN act USING (dict_id)")
 def dict_error_rates(spark, sf_dir):
     named = workloads.named_dictionaries(spark, sf_dir)
     errors = metrics.error_rate(heavy(spark, sf_dir).est_dictionary(named), truth.dict_truth(X.spaced(spark, sf_dir), named, docs(spark, sf_dir)))
@@ -464,8 +482,8 @@ def _query1(spark, sf_dir, where: str):
     turns = tables.load(spark, sf_dir, "conversations")
     u = turns.where("role = 'user'").select("conv_id", "turn", F.col("text").alias("u_text"))
     a = turns.where("role = 'assistant'").select(F.col("conv_id").alias("a_conv"), F.col("turn").alias("a_turn"), F.col("text").alias("a_text"))
-    tests = [planner.Predicate("like", F.col("u_text").like("%th%"), 0.5, 1.0), planner.Predicate("contains", T.contains_any(F.col("u_text"), list(_FUNCTION_WORDS)), 0.7, 20.0)]
-    left = planner.apply_ordered(u, tests)
+    tests = {"like": (F.col("u_text").like("%th%"), 1.0), "contains": (T.contains_any(F.col("u_text"), list(_FUNCTION_WORDS)), 20.0)}
+    left = planner.apply_ordered(u, planner.estimated(relational.hash_sample(u, "conv_id", 0.1), tests))
     on = (F.col("conv_id") == F.col("a_conv")) & (F.col("turn") + 1 == F.col("a_turn"))
     return planner.join_with(left, a, on, F.col("a_conv"), F.col("conv_id"), F.col("a_text").like("%er%"), where).select("conv_id", "turn")
 
@@ -484,10 +502,13 @@ def query1_parts(spark, sf_dir):
     return out.select("l_orderkey", "l_linenumber", "p_name")
 
 
-@query("plan_costs", "SELECT join_rows, place, CAST(ratio AS DOUBLE) AS ratio FROM (VALUES (10000, 'defer', 0.01), (10000000, 'push', 10.0)) AS v(join_rows, place, ratio)")
+@query("plan_costs", "SELECT q AS least_quantity, count(l_orderkey) AS join_rows, CASE WHEN count(l_orderkey) > (SELECT count(*) FROM part) THEN 'push' ELSE 'defer' END AS place, round(count(l_orderkey) / (SELECT count(*) FROM part), 6) AS ratio FROM (VALUES (0), (45), (49), (50)) AS v(q) LEFT JOIN lineitem ON l_quantity > q GROUP BY q")
 def plan_costs(spark, sf_dir):
-    rows = [(n, (p := planner.place(1_000_000, n)).where, p.ratio) for n in (10_000, 10_000_000)]
-    return spark.createDataFrame(rows, "join_rows int, place string, ratio double")
+    """Where a predicate on parts belongs, for joins of different sizes."""
+    parts, lines = tables.load(spark, sf_dir, "part").count(), tables.load(spark, sf_dir, "lineitem")
+    sizes = lines.agg(*[F.count_if(F.col("l_quantity") > q).alias(f"q{q}") for q in (0, 45, 49, 50)]).first()
+    rows = [(q, sizes[f"q{q}"], (p := planner.place(parts, sizes[f"q{q}"])).where, round(p.ratio, 6)) for q in (0, 45, 49, 50)]
+    return spark.createDataFrame(rows, "least_quantity int, join_rows long, place string, ratio double")
 
 
 # ---------------------------------------------------------------- relational companions
