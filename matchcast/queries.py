@@ -163,7 +163,7 @@ def contains_any(spark, sf_dir):
     return docs(spark, sf_dir).where(T.contains_any(F.col("text"), _WORDS)).select("doc_id")
 
 
-_RE2_SAFE = [(r, p) for r, p in workloads.regex_workload() if grade(p) != "G4"]
+_RE2_SAFE = workloads.regex_workload()
 _CHARS = " UNION ALL ".join(f"SELECT '{r}' AS regex_id, CAST(sum(len(regexp_extract_all(text, '{p}'))) AS BIGINT) AS total, count(*) FILTER (regexp_matches(text, '{p}')) AS doc_freq FROM documents" for r, p in _RE2_SAFE)
 
 
