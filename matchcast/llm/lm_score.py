@@ -352,8 +352,8 @@ def score_at_shards(docs: DataFrame, lm: LogFrequencyLM) -> DataFrame:
     text = F.lower("text")
     key = F.xxhash64(F.length(text), text)
     asked = docs.where("text is not null").select(key.alias("key"), text.alias("text")).mapInArrow(ask, "h long, key long")
-    at_shard = asked.withColumn("shard", shard_of("h", bits)).repartition("shard").sortWithinPartitions("shard")
-    sums = at_shard.select("h", "key").mapInArrow(answer, "key long, n long, s long").groupBy("key").agg(F.sum("n").alias("n"), F.sum("s").alias("s"))
+    # sorted by hash, so the rows of a shard stand together, and nothing but hash and text travels
+    sums = asked.repartition(shard_of("h", bits)).sortWithinPartitions("h").mapInArrow(answer, "key long, n long, s long").groupBy("key").agg(F.sum("n").alias("n"), F.sum("s").alias("s"))
     # texts that stand in several rows were summed once for each: the mean is the same, the number is divided
     rows = docs.select("doc_id", key.alias("key"))
     copies = rows.groupBy("key").agg(F.count("*").alias("copies"))
