@@ -2,7 +2,7 @@
 
 Benchmark items become test strings: every run of ``window_words`` consecutive
 normalised words, or the whole item where it is shorter (items under
-``min_words`` words are ignored). Text and strings are lower-cased and every run of
+``min_words`` words are ignored, so that common words are no leak). Text and strings are lower-cased and every run of
 other characters becomes one blank, so case, punctuation and line breaks do not hide a leak.
 
 The searcher has the three tables of the method: a shift per hashed block of
@@ -12,7 +12,8 @@ the strings themselves for direct comparison. The text is cut into segments with
 one cursor each, and all cursors jump together, one numpy step at a time.
 
 The tables grow with the benchmark, not with the corpus. A benchmark whose test strings exceed
-``max_table_bytes`` is searched in as many passes over the text as keep each table below that size.
+``max_table_bytes`` is searched in as many passes over the text as keep each table below that size (an item is never divided).
+Strings of less than a block, which have no suffix to be filed under, are looked for one by one.
 
 Defined results: null and empty texts match nothing; null benchmark texts are
 ignored; each row of ``docs`` is searched by itself, so repeated rows give repeated
