@@ -128,3 +128,24 @@ def test_entries_longer_than_the_table_are_counted(spark):
     assert {r.gram: r.est for r in planes.est_ngrams(extract.dictionary_keys(e)).collect()} == {"a b c d e": 3.0, "c d e f g": 0.0, "c d": 4.0}
     for syn in (planes, B.SingleBloom.build(g, 20_000, "tagged_bits")):
         assert {r.dict_id: round(r.est) for r in syn.est_dictionary(e).collect()} == {"long": 3, "short": 4}
+
+
+@pytest.mark.parametrize("name", ["planes_est_misses"])
+def test_pinned_planes_answer_long_phrases_as_their_sql(spark, sf, tmp_path_factory, name):
+    """Benchmark items whose first two words are four tokens and more: the planes hold no such gram."""
+    import os
+
+    import duckdb
+
+    from matchcast import queries as Q
+
+    here = tmp_path_factory.mktemp("long_phrases")
+    con = duckdb.connect()
+    for table in ("nation", "region", "customer", "part", "documents"):
+        os.symlink(f"{sf}/{table}.parquet", here / f"{table}.parquet")
+    con.execute(f"COPY (SELECT item_id, 'pre-' || substr(md5(text), 1, 4) || ' (mid' || item_id || ') ' || text AS text FROM '{sf}/benchmark.parquet') TO '{here}/benchmark.parquet' (FORMAT parquet)")
+    for table in ("nation", "region", "customer", "part", "documents", "benchmark"):
+        con.execute(f"CREATE VIEW {table} AS SELECT * FROM '{here}/{table}.parquet'")
+    want = dict(con.execute(Q.ORACLES[name]).fetchall())
+    got = {r.dict_id: r.est for r in Q.QUERIES[name](spark, str(here)).collect()}
+    assert got == pytest.approx(want, abs=2e-3)
