@@ -130,7 +130,7 @@ def test_entries_longer_than_the_table_are_counted(spark):
         assert {r.dict_id: round(r.est) for r in syn.est_dictionary(e).collect()} == {"long": 3, "short": 4}
 
 
-@pytest.mark.parametrize("name", ["planes_est_misses", "planes_est_scaled_hits"])
+@pytest.mark.parametrize("name", ["planes_est_misses", "planes_est_scaled_hits", "planes_est_none"])
 def test_pinned_planes_answer_long_phrases_as_their_sql(spark, sf, tmp_path_factory, name):
     """Benchmark items whose first two words are four tokens and more: the planes hold no such gram."""
     import os
