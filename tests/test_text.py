@@ -37,3 +37,16 @@ def test_shape_columns(spark):
 def test_contains_any(spark):
     df = spark.createDataFrame([(1, "one of the (MIT)"), (2, "often there"), (3, None)], "id int, text string")
     assert [r.id for r in df.where(T.contains_any(F.col("text"), ["of the", "x"])).collect()] == [1]
+
+
+def test_patterns_are_tried_at_their_widths(spark):
+    """Ends of line after a match, no grams at all, repeated and unbounded patterns; one gram against few of many patterns."""
+    from matchcast.operators import truth
+    from matchcast.regexir.parse import widths
+
+    assert [widths(p) for p in ("abc", r"a\d{2,3}", "(ab|c)?", r"\w+x", "[a-c]", "^a$", "(")] == [(3, 3), (3, 4), (0, 2), (2, None), (1, 1), (1, 1), (0, None)]
+    rows = [("abc", 2), ("abc\u2028", 3), ("ab", 5), ("", 7), (None, 11), ("x12", 13), ("\U0001f600b", 17)]
+    grams = spark.createDataFrame(rows, "gram string, cnt long")
+    work = [("1", "abc"), ("2", "ab|abc"), ("3", r"\w*"), ("4", r"[a-z]\d{2}"), ("5", "nothing"), ("1", "abc"), ("6", ".b")]
+    assert [(r.regex_id, r.actual) for r in truth.regex_bounded(grams, work).orderBy("regex_id").collect()] == [("1", 5), ("1", 5), ("2", 10), ("3", 30), ("4", 13), ("5", 0), ("6", 22)]
+    assert {r.actual for r in truth.regex_bounded(grams.limit(0), work).collect()} == {0}
