@@ -21,26 +21,28 @@ def read_documents(spark: SparkSession, folder: str, files_per_trigger: int = 1)
 
 
 class GramTable:
-    """A gram table in generations: each batch adds its counts to the last committed one.
+    """A gram table in parts: each batch leaves its own counts, which are added up when the table is read.
 
-    A batch that runs twice, as after a failure, finds its own generation and replaces it.
+    No batch reads or writes again what others have counted. A batch that runs twice, as after a failure, finds its own part and replaces it.
     """
 
     def __init__(self, spark: SparkSession, folder: str, n_max: int = 3):
         self.spark, self.folder, self.n_max = spark, folder, n_max
 
     def path(self, batch: int) -> str:
-        return f"{self.folder}/generation={batch:09d}"
+        return f"{self.folder}/part={batch:09d}"
 
     def merge(self, batch: DataFrame, batch_id: int) -> None:
-        counts = gram_counts(batch, self.n_max)
-        before = self.current(batch_id - 1)
-        if before is not None:
-            counts = before.unionByName(counts).groupBy("n", "gram").agg(F.sum("cnt").alias("cnt"))
-        counts.write.mode("overwrite").parquet(self.path(batch_id))
+        # a batch is often one file, which few tasks would read
+        dealt = batch.repartition(self.spark.sparkContext.defaultParallelism)
+        gram_counts(dealt, self.n_max).write.mode("overwrite").parquet(self.path(batch_id))
 
     def current(self, batch_id: int) -> DataFrame | None:
-        return None if batch_id < 0 else self.spark.read.parquet(self.path(batch_id))
+        """The counts of all batches up to this one."""
+        if batch_id < 0:
+            return None
+        parts = self.spark.read.parquet(*[self.path(b) for b in range(batch_id + 1)])
+        return parts.groupBy("n", "gram").agg(F.sum("cnt").alias("cnt"))
 
     def run(self, documents: DataFrame) -> DataFrame:
         """Everything that is there now; the final gram table."""
