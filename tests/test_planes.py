@@ -149,3 +149,12 @@ def test_pinned_planes_answer_long_phrases_as_their_sql(spark, sf, tmp_path_fact
     want = dict(con.execute(Q.ORACLES[name]).fetchall())
     got = {r.dict_id: r.est for r in Q.QUERIES[name](spark, str(here)).collect()}
     assert got == pytest.approx(want, abs=2e-3)
+
+
+def test_plans_of_one_division_share_their_filters():
+    hist = Histogram([1, 2, 3, 9], [5000, 700, 90, 4])
+    batch = B.plans(hist, 3000)
+    kinds, filters = B.filters_of(batch)
+    by = {p.name: k for p, k in zip(batch, kinds)}
+    assert by["naive"] == by["track_false"] and by["redistributed"] == by["full"]
+    assert len(filters) == len(set(by["one_filter"]) | set(by["naive"]) | set(by["full"]) | set(by["trimmed"])) < sum(map(len, kinds))
