@@ -158,3 +158,11 @@ def test_plans_of_one_division_share_their_filters():
     by = {p.name: k for p, k in zip(batch, kinds)}
     assert by["naive"] == by["track_false"] and by["redistributed"] == by["full"]
     assert len(filters) == len(set(by["one_filter"]) | set(by["naive"]) | set(by["full"]) | set(by["trimmed"])) < sum(map(len, kinds))
+
+
+def test_the_number_of_planes_is_found_once_for_all_counts(monkeypatch):
+    asked = []
+    planes = Histogram.planes.fget
+    monkeypatch.setattr(Histogram, "planes", property(lambda h: asked.append(1) or planes(h)))
+    assert Histogram([1, 2, 3, 9], [5, 4, 3, 2]).by_plane() == [10, 7, 0, 2]
+    assert len(asked) == 1
