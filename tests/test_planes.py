@@ -166,3 +166,13 @@ def test_the_number_of_planes_is_found_once_for_all_counts(monkeypatch):
     monkeypatch.setattr(Histogram, "planes", property(lambda h: asked.append(1) or planes(h)))
     assert Histogram([1, 2, 3, 9], [5, 4, 3, 2]).by_plane() == [10, 7, 0, 2]
     assert len(asked) == 1
+
+
+def test_a_move_renews_the_costs_of_its_two_planes_only(monkeypatch):
+    n, asked, moves = [10 ** (7 - i // 3) for i in range(20)], [], []
+    A.climb(n, 800_000, trace=moves)
+    variance = A.variance
+    monkeypatch.setattr(A, "variance", lambda *a: asked.append(1) or variance(*a))
+    A.climb(n, 800_000)
+    steps = 20  # of block sizes at most, each begins with the costs of all planes
+    assert len(asked) <= 6 * len(moves) + 3 * len(n) * steps
