@@ -50,3 +50,14 @@ def test_patterns_are_tried_at_their_widths(spark):
     work = [("1", "abc"), ("2", "ab|abc"), ("3", r"\w*"), ("4", r"[a-z]\d{2}"), ("5", "nothing"), ("1", "abc"), ("6", ".b")]
     assert [(r.regex_id, r.actual) for r in truth.regex_bounded(grams, work).orderBy("regex_id").collect()] == [("1", 5), ("1", 5), ("2", 10), ("3", 30), ("4", 13), ("5", 0), ("6", 22)]
     assert {r.actual for r in truth.regex_bounded(grams.limit(0), work).collect()} == {0}
+
+
+def test_regexes_joined_for_a_first_look_keep_their_own_matches(spark):
+    from matchcast.operators import truth
+    from matchcast.regexir.parse import parses
+
+    work = [("a", r"a|ab"), ("b", r"[ab]*+b"), ("c", r"[ab]+b"), ("d", r"(x)\1"), ("e", r"(?i)ABA"), ("f", r"b?")]
+    assert [r for r, p in work if not parses(p)] == ["d", "e"]
+    grams = spark.createDataFrame([("ab", 1), ("xx", 2), ("aba", 4), ("abb", 8), ("", 16)], "gram string, cnt long")
+    got = {r.regex_id: (r.all, r.some) for r in truth.regex_sums(grams, work, all=F.col("cnt"), some=F.when(F.col("cnt") > 1, F.col("cnt"))).collect()}
+    assert got == {"a": (1, 0), "b": (0, 0), "c": (9, 8), "d": (2, 2), "e": (4, 4), "f": (16, 16)}
